@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
-from tuplesieve.llm import licenses
+from tuplesieve.llm import licenses, mixing
 from tuplesieve.llm.common import table
 
 
+def op4_mix_sources(spark, sf_dir):
+    return mixing.digest(table(spark, sf_dir, "documents"))
+
+
 def op8_license_scan(spark, sf_dir):
     return licenses.digest(table(spark, sf_dir, "documents"))
 
@@ -15,4 +19,4 @@ def queries():
 
 
 def oracle_sql():
-    return {}
+    return {"op4_mix_sources": mixing.ORACLE}
