@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tuplesieve.llm import licenses, mixing
+from tuplesieve.llm import licenses, mixing, simhash
 from tuplesieve.llm.common import table
 
 
@@ -10,6 +10,10 @@ def op4_mix_sources(spark, sf_dir):
     return mixing.digest(table(spark, sf_dir, "documents"))
 
 
+def op9_simhash_neardup(spark, sf_dir):
+    return simhash.digest(table(spark, sf_dir, "documents"))
+
+
 def op8_license_scan(spark, sf_dir):
     return licenses.digest(table(spark, sf_dir, "documents"))
 
