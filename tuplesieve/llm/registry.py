@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tuplesieve.llm import licenses, mixing, packing, simhash
+from tuplesieve.llm import licenses, mixing, packing, simhash, toxicity
 from tuplesieve.llm.common import table
 
 
@@ -14,6 +14,10 @@ def op9_simhash_neardup(spark, sf_dir):
     return simhash.digest(table(spark, sf_dir, "documents"))
 
 
+def op5_toxicity(spark, sf_dir):
+    return toxicity.digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op6_pack_sequences(spark, sf_dir):
     return packing.digest(table(spark, sf_dir, "documents"))
 
