@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tuplesieve.llm import licenses, mixing, packing, simhash, toxicity
+from tuplesieve.llm import licenses, mixing, packing, pii, simhash, toxicity
 from tuplesieve.llm.common import table
 
 
@@ -26,6 +26,10 @@ def op8_license_scan(spark, sf_dir):
     return licenses.digest(table(spark, sf_dir, "documents"))
 
 
+def op10_pii(spark, sf_dir):
+    return pii.digest(table(spark, sf_dir, "documents"), pii.default_field())
+
+
 def queries():
     return {k: f for k, f in globals().items() if k.startswith("op")}
 

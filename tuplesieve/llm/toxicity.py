@@ -190,11 +190,11 @@ def _fit_weights(x: np.ndarray, y: np.ndarray, pull: float = 1.0, steps: int = 3
 
 
 def learned_stems(sample: DataFrame, positives: int, most: int = 2000) -> list[str]:
-    """Word beginnings of 4 to 8 letters that hardly occur in texts without the label and in at least 2 % of those with it."""
+    """Word beginnings of 4 to 8 letters that hardly occur in texts without the label and in at least 1 % of those with it."""
     words = F.array_distinct(F.regexp_extract_all(F.lower("text"), F.lit(r"(?<!\p{L})\p{L}{4,}"), F.lit(0)))
     starts = F.flatten(F.transform(words, lambda w: F.transform(F.sequence(F.lit(4), F.least(F.lit(8), F.length(w))), lambda n: F.substring(w, F.lit(1), n))))
     counts = sample.select("toxic", F.explode(F.array_distinct(starts)).alias("stem")).groupBy("stem").agg(F.sum("toxic").alias("pos"), F.count("*").alias("n"))
-    good = counts.filter((F.col("pos") >= max(5, positives // 50)) & (F.col("pos") >= 0.9 * F.col("n")))
+    good = counts.filter((F.col("pos") >= max(5, positives // 100)) & (F.col("pos") >= 0.9 * F.col("n")))
     found = [r["stem"] for r in good.orderBy(F.desc("pos"), "stem").limit(most).collect()]
     kept: list[str] = []
     for stem in sorted(found, key=len):
