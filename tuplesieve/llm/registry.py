@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
-from tuplesieve.llm import licenses, mixing, packing, pii, simhash, toxicity
+from tuplesieve.llm import licenses, mixing, packing, pii, secrets, simhash, toxicity
 from tuplesieve.llm.common import table
 
 
+def op3_secret_scan(spark, sf_dir):
+    return secrets.digest(table(spark, sf_dir, "documents"))
+
+
 def op4_mix_sources(spark, sf_dir):
     return mixing.digest(table(spark, sf_dir, "documents"))
 
