@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
-from tuplesieve.llm import licenses, mixing, packing, pii, secrets, simhash, toxicity
+from tuplesieve.llm import licenses, mixing, packing, pii, secrets, simhash, substrings, toxicity
 from tuplesieve.llm.common import table
 
 
+def op1_substring_dedup(spark, sf_dir):
+    return substrings.digest(table(spark, sf_dir, "documents"))
+
+
 def op3_secret_scan(spark, sf_dir):
     return secrets.digest(table(spark, sf_dir, "documents"))
 
@@ -39,4 +43,4 @@ def queries():
 
 
 def oracle_sql():
-    return {"op4_mix_sources": mixing.ORACLE}
+    return {"op1_substring_dedup": substrings.ORACLE, "op4_mix_sources": mixing.ORACLE}
