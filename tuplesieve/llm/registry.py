@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tuplesieve.llm import licenses, mixing, packing, pii, secrets, simhash, substrings, toxicity
+from tuplesieve.llm import embeddings, hnsw, licenses, mixing, packing, pii, secrets, simhash, substrings, toxicity
 from tuplesieve.llm.common import table
 
 
@@ -10,6 +10,10 @@ def op1_substring_dedup(spark, sf_dir):
     return substrings.digest(table(spark, sf_dir, "documents"))
 
 
+def op2_nearest_vectors(spark, sf_dir):
+    return hnsw.digest(table(spark, sf_dir, "embeddings"))
+
+
 def op3_secret_scan(spark, sf_dir):
     return secrets.digest(table(spark, sf_dir, "documents"))
 
@@ -30,6 +34,10 @@ def op6_pack_sequences(spark, sf_dir):
     return packing.digest(table(spark, sf_dir, "documents"))
 
 
+def op7_embedding_neardup(spark, sf_dir):
+    return embeddings.digest(table(spark, sf_dir, "embeddings"))
+
+
 def op8_license_scan(spark, sf_dir):
     return licenses.digest(table(spark, sf_dir, "documents"))
 
@@ -43,4 +51,4 @@ def queries():
 
 
 def oracle_sql():
-    return {"op1_substring_dedup": substrings.ORACLE, "op4_mix_sources": mixing.ORACLE}
+    return {"op1_substring_dedup": substrings.ORACLE, "op7_embedding_neardup": embeddings.ORACLE, "op4_mix_sources": mixing.ORACLE}
