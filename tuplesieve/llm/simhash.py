@@ -99,15 +99,19 @@ def tile_links(left: np.ndarray, right: np.ndarray | None, radius: int, most: in
                 yield i, j + (0 if right is None else len(left))
 
 
+def _pack(table: pa.Table) -> pa.Table:
+    """A tile as one row, so that its comparisons multiply rows by tiles, not by fingerprints."""
+    fp, rep = (table.column(c).to_numpy().astype("<i8").tobytes() for c in ("fp", "rep"))
+    return pa.table({"tile": table.column("tile").slice(0, 1), "fp": pa.array([fp], pa.binary()), "rep": pa.array([rep], pa.binary())})
+
+
 def _compare(radius: int):
     def run(table: pa.Table) -> pa.Table:
-        side = table.column("side").to_numpy()
-        fp, rep = table.column("fp").to_numpy(), table.column("rep").to_numpy()
-        first = np.concatenate([np.flatnonzero(side == 0), np.flatnonzero(side == 1)])
-        fp, rep, cut = fp[first], rep[first], int((side == 0).sum())
-        forest = Forest(len(fp))
-        links = tile_links(fp, None, radius) if cut == len(fp) else tile_links(fp[:cut], fp[cut:], radius)
-        for i, j in links:
+        tiles = sorted(zip(table.column("side").to_pylist(), table.column("fp").to_pylist(), table.column("rep").to_pylist()))
+        fps = [np.frombuffer(t[1], "<i8") for t in tiles]
+        rep = np.concatenate([np.frombuffer(t[2], "<i8") for t in tiles])
+        forest = Forest(len(rep))
+        for i, j in tile_links(fps[0], fps[1] if len(fps) > 1 else None, radius):
             forest.link(i, j)
         a, b = forest.edges(rep)
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
@@ -154,7 +158,8 @@ def links(distinct: DataFrame, radius: int = 4, tile_rows: int = 1 << 15) -> Dat
     tiled = celled.join(F.broadcast(place), keys).select("fp", "rep", (F.col("first") + F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int")).alias("tile"))
     if len(pairs) <= 1 << 20:
         partners = F.broadcast(partners)
-    return tiled.join(partners, "tile").select("pair", "side", "fp", "rep").groupBy("pair").applyInArrow(_compare(radius), "a long, b long")
+    packed = tiled.groupBy("tile").applyInArrow(_pack, "tile int, fp binary, rep binary")
+    return packed.join(partners, "tile").select("pair", "side", "fp", "rep").groupBy("pair").applyInArrow(_compare(radius), "a long, b long")
 
 
 def classes(docs: DataFrame, radius: int = 4, width: int = 4, seed: int = 42, tile_rows: int = 1 << 15) -> DataFrame:
