@@ -123,7 +123,7 @@ def evaluate(df: DataFrame, attrs, name: str, rate: float = 0.01, masks="all", m
     if scorer is None:
         net = TupleNet(train.slots_of(df, attrs, high_card), dim, hidden, seed=seed)
         scorer = score.NetScorer(tuple(attrs), train.fit(closed, parts["train"], net, most, epochs=epochs, lam=lam))
-    index = learned.build(closed, parts["tune"], scorer, rate, attrs, layout=layout, charge_model=charge_model)
+    index = learned.build(closed, parts["tune"], scorer, rate, attrs, "plain" if layout == "plain" else "clipped", layout, charge_model)
     out = learned.report(index, name, parts["test"], closed)
     closed.unpersist()
     return out

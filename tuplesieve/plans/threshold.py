@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from tuplesieve.plans import sizing
 
-RULES = ("kl", "min_bits", "clipped", "rate_cap")
+RULES = ("kl", "min_bits", "clipped", "plain", "rate_cap")
 
 
 def roc(positives: DataFrame, negatives: DataFrame, steps: int = 2000, score: str = "score") -> DataFrame:
@@ -34,18 +34,20 @@ def bits_expr(rate: float, tpr: Column, fpr: Column, rule: str) -> Column:
     plain = F.when(fpr < rate, (1 - tpr) * F.log((F.lit(rate) - fpr) / (1 - fpr)) / ln_a).otherwise(inf)
     if rule == "min_bits":
         return F.when(tpr > fpr, sandwich).otherwise(inf)
+    if rule == "plain":
+        return F.when(tpr > fpr, plain).otherwise(inf)
     return F.when((tpr > fpr) & (F.lit(rate) < fpr / tpr), sandwich).when(tpr > fpr, plain).otherwise(inf)
 
 
 def best_cutoff(curve: DataFrame, rule: str = "clipped", rate: float = 0.01) -> DataFrame:
     """The curve's best row (none if no cutoff separates): kl maximises the divergence; min_bits minimises the
-    sandwich's bits over all cutoffs; clipped minimises the bits of whichever layout exists; rate_cap takes the least
+    sandwich's bits over all cutoffs; clipped minimises the bits of whichever layout exists; plain those without a front filter; rate_cap takes the least
     cutoff whose false-positive rate is at most half the target. Ties go to the higher cutoff, then are unique."""
     tpr, fpr = F.col("tpr"), F.col("fpr")
-    rows = curve.withColumn("kl", sizing.kl_expr(tpr, fpr)).withColumn("bits", bits_expr(rate, tpr, fpr, "min_bits" if rule == "min_bits" else "clipped")).filter("tpr > fpr")
+    rows = curve.withColumn("kl", sizing.kl_expr(tpr, fpr)).withColumn("bits", bits_expr(rate, tpr, fpr, rule)).filter("tpr > fpr")
     if rule == "kl":
         order = [F.desc("kl"), F.desc("tau")]
-    elif rule in ("min_bits", "clipped"):
+    elif rule in ("min_bits", "clipped", "plain"):
         order = ["bits", F.desc("tau")]
     elif rule == "rate_cap":
         rows, order = rows.filter(fpr <= rate / 2), ["tau"]

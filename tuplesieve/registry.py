@@ -258,7 +258,7 @@ KL = "(tpr * ln(tpr / fpr) + (1 - tpr) * ln((1 - tpr) / (1 - fpr)))"
 
 
 def _grid(spark, columns, f):
-    rows = [tuple(float(x) if isinstance(x, (int, float)) else x for x in (t, p, r, *f(t, p, r))) for t in GRID_T for p in GRID_F for r in GRID_R]
+    rows = [tuple(float(x) if isinstance(x, (int, float)) and not isinstance(x, bool) else x for x in (t, p, r, *f(t, p, r))) for t in GRID_T for p in GRID_F for r in GRID_R]
     return spark.createDataFrame(rows, "tpr double, fpr double, rate double, " + columns)
 
 
@@ -541,10 +541,10 @@ def session_filters(spark, d):
     return made.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.bitmap_count("bits").alias("set_bits"))
 
 
-@query("WITH v AS (SELECT i + 1 AS version, TIMESTAMP '2024-01-05' + INTERVAL (i * 5) DAY AS at FROM range(5) t(i)) SELECT event_id, (SELECT max(version) FROM v WHERE at <= ts)::BIGINT AS version FROM events")
+@query("WITH v AS (SELECT i + 1 AS version, TIMESTAMP '2024-01-05' + INTERVAL (i * 5) DAY AS since FROM range(5) t(i)) SELECT event_id, coalesce((SELECT max(version) FROM v WHERE since <= ts), 0)::BIGINT AS version FROM events")
 def as_of_version(spark, d):
     published = spark.range(5).select((F.col("id") + 1).alias("version"), F.expr("timestamp_ntz'2024-01-05' + make_dt_interval(cast(id * 5 as int))").alias("at"))
-    return streaming.as_of_version(load(spark, d, "events").select("event_id", "ts"), published).select("event_id", "version")
+    return streaming.as_of_version(load(spark, d, "events").select("event_id", "ts"), published).select("event_id", F.coalesce("version", F.lit(0)).cast("long").alias("version"))
 
 
 # --- relations of the experiments

@@ -74,7 +74,9 @@ class _Reader(DataSourceReader):
         if partition.page:
             import pyarrow.parquet as pq
 
-            yield from pq.read_table(f"{self.path}/{partition.page}.parquet", columns=[f.name for f in self.schema.fields]).to_batches()
+            names = [f.name for f in self.schema.fields]
+            columns = pq.read_table(f"{self.path}/{partition.page}.parquet", columns=names).to_pydict()
+            yield from zip(*(columns[n] for n in names))
 
 
 class IndexedPages(DataSource):
