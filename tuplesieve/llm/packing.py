@@ -42,14 +42,11 @@ class ChunkEncoder:
     at their blanks. The chunks of a batch that are new are encoded in one call; the first `most` are remembered.
     Texts in which a blank touches other white space, or with the special token's name, are encoded whole."""
 
-    def __init__(self, vocabulary: str, most: int = 800_000):
+    def __init__(self, vocabulary: str, most: int = 250_000):
         import tiktoken
-        from tokenizers import Tokenizer
 
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         ranks_file = vocabulary.removesuffix(".json") + ".tiktoken"
-        self.whole = Tokenizer.from_file(vocabulary)
-        self.fast, self.most, self.known = None, most, {}
+        self.vocabulary, self.fast, self.most, self.known = vocabulary, None, most, {}
         if os.path.exists(ranks_file):
             from tuplesieve import _tokenizer_assets
 
@@ -60,6 +57,14 @@ class ChunkEncoder:
             for token, k in ranks.items():
                 self.widths[k] = len(token)
 
+    @functools.cached_property
+    def whole(self):
+        """The tokenizer itself: loaded only for texts with the special token's name, or without ranks beside the vocabulary."""
+        from tokenizers import Tokenizer
+
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        return Tokenizer.from_file(self.vocabulary)
+
     def plain(self, text: str) -> bytes:
         if self.fast is None or SPECIAL in text:
             return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
@@ -132,6 +137,8 @@ def pieces(docs: DataFrame, vocabulary: str | None = None, room: int = ROOM, end
             names = ["doc_id", "piece", "start", "length", "ids_crc32", "ids"][: 5 + ids]
             kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32())][: 5 + ids]
             yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in out], kind) for k, kind in enumerate(kinds)], names)
+            # The worker goes on to other stages: it gives back what the batch took.
+            pa.default_memory_pool().release_unused()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
 
