@@ -109,15 +109,17 @@ def repeat(docs: DataFrame, epochs: int = 3, seed: int = 42) -> DataFrame:
     """The mix itself: rows of docs (all columns), each as often as it is taken; a row taken in part comes with
     its first words, joined by one space, and a row that is not taken is absent. Documents without words stay once."""
     columns = docs.columns
-    others = tuple(c for c in columns if c not in ("doc_id", "source"))
-    mixed = plan(docs, epochs, seed, keep=others)
+    # Other columns travel under names that clash with none of the plan's.
+    aside = {c: f"_c{k}" for k, c in enumerate(columns) if c not in ("doc_id", "source", "text")}
+    renamed = docs.select("doc_id", "source", "text", *[F.col(c).alias(n) for c, n in aside.items()])
+    mixed = plan(renamed, epochs, seed, keep=("text", *aside.values()))
     size, taken = F.col("size"), F.col("taken")
     parts = F.when(size == 0, F.array(size)).otherwise(F.filter(F.concat(F.array_repeat(size, F.floor(taken / F.greatest(size, F.lit(1))).cast("int")), F.array(taken % F.greatest(size, F.lit(1)))), lambda n: n > 0))
     out = mixed.withColumn("_n", F.explode(parts))
     out = out.withColumn("text", F.when(F.col("_n") < size, first_words(F.col("text"), F.col("_n").cast("int"))).otherwise(F.col("text")))
-    if "n_chars" in columns:
-        out = out.withColumn("n_chars", F.length("text").cast("long"))
-    return out.select(*columns)
+    if "n_chars" in aside:
+        out = out.withColumn(aside["n_chars"], F.coalesce(F.length("text").cast("long"), F.col(aside["n_chars"])))
+    return out.select(*[F.col(aside.get(c, c)).alias(c) for c in columns])
 
 
 #: The contract's result in DuckDB. Clamped sources are those before the first, by cap per weight, whose

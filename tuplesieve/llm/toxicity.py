@@ -246,7 +246,7 @@ def score(docs: DataFrame, model: Model, keep: tuple[str, ...] = ("doc_id",)) ->
                 clauses.append(len(found))
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array(scores, pa.float64()), pa.array(clauses, pa.int64())], [*keep, "score", "clauses"])
 
-    return docs.select(*keep, F.col("text").cast("string").alias("_text")).mapInArrow(run, schema)
+    return docs.select(*keep, F.col("text").cast("string").alias("_scored")).mapInArrow(run, schema)
 
 
 def digest(docs: DataFrame, labels: DataFrame, cutoff: float = 0.7) -> DataFrame:
@@ -256,4 +256,8 @@ def digest(docs: DataFrame, labels: DataFrame, cutoff: float = 0.7) -> DataFrame
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, cutoff: float = 0.7) -> DataFrame:
     """docs, all columns, without the rows that score at least the cutoff."""
-    return score(docs, fit(docs, labels), tuple(docs.columns)).filter(F.col("score") < cutoff).select(*docs.columns)
+    # Columns travel under names that clash with none of the scorer's.
+    aside = {c: f"_c{k}" for k, c in enumerate(docs.columns)}
+    renamed = docs.select(*[F.col(c).alias(n) for c, n in aside.items()], F.col("text"))
+    kept = score(renamed, fit(docs, labels), tuple(aside.values())).filter(F.col("score") < cutoff)
+    return kept.select(*[F.col(n).alias(c) for c, n in aside.items()])
