@@ -8,11 +8,17 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """df computed once and kept in the shared checkpoint folder; local sessions without one get a temporary folder."""
-    context = df.sparkSession.sparkContext
+def shared_folder(spark) -> str:
+    """The cluster's shared checkpoint folder; local sessions without one get a temporary folder."""
+    context = spark.sparkContext
     if not context.getCheckpointDir():
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="tuplesieve-"))
+        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="tuplesieve-"))
+    return context.getCheckpointDir()
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """df computed once and kept in the shared folder, so a lost executor costs no recomputation of its lineage."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 

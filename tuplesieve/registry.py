@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,10 +12,11 @@ from tuplesieve.functions import hashing
 from tuplesieve.operators import bloom, exact, keys, learned, metrics, negatives, pruning, robust, score, train
 from tuplesieve.operators import workloads as W
 from tuplesieve.operators.bloom import BloomPlan
-from tuplesieve.operators.network import Slot, TupleNet
+from tuplesieve.operators.network import TupleNet
+from tuplesieve.operators.ranks import shared_folder
 from tuplesieve.plans import sizing, threshold
 from tuplesieve.plans.spec import Eq, In, IndexSpec
-from tuplesieve.sources.io import load
+from tuplesieve.sources.io import load, write_with_filters
 from tuplesieve.streaming import filters as streaming
 
 RATE = 0.01
@@ -547,6 +550,21 @@ def as_of_version(spark, d):
     return streaming.as_of_version(load(spark, d, "events").select("event_id", "ts"), published).select("event_id", F.coalesce("version", F.lit(0)).cast("long").alias("version"))
 
 
+@query("SELECT l_partkey, count(*)::BIGINT AS n FROM lineitem WHERE l_partkey IN (1, 7, 42, 99, 150) GROUP BY l_partkey")
+def parquet_filter_scan(spark, d):
+    """The file format's own filters as a reference: a scan by equality of a table written with them."""
+    path = f"{shared_folder(spark)}/with_filters-{uuid.uuid4().hex}"
+    write_with_filters(load(spark, d, "lineitem").select("l_partkey"), path, ["l_partkey"], 200_000)
+    return spark.read.parquet(path).filter(F.col("l_partkey").isin(1, 7, 42, 99, 150)).groupBy("l_partkey").agg(F.count("*").alias("n"))
+
+
+@query(f"SELECT l_suppkey, count(*)::BIGINT AS n FROM lineitem JOIN ({SUPPLIERS}) USING (l_suppkey) GROUP BY l_suppkey")
+def runtime_filter_join(spark, d):
+    """Spark's own runtime join filter as a reference for sieve_join: the plain join, which the optimizer may filter."""
+    dim = load(spark, d, "supplier").filter("s_acctbal > 5000").select(F.col("s_suppkey").alias("l_suppkey"))
+    return load(spark, d, "lineitem").select("l_suppkey").join(dim, "l_suppkey").groupBy("l_suppkey").agg(F.count("*").alias("n"))
+
+
 # --- relations of the experiments
 
 

@@ -70,3 +70,11 @@ def load_index(spark: SparkSession, path: str, index_id: str = "index"):
 def segment_stats(spark: SparkSession, path: str) -> DataFrame:
     """Set bits by index and component; partition columns prune what is read."""
     return spark.read.parquet(f"{path}/segments").groupBy("index_id", "component").agg(F.count("*").alias("segments"), F.sum(F.bitmap_count("bits")).alias("set_bits"))
+
+
+def write_with_filters(df: DataFrame, path: str, columns, distinct: int = 1_000_000) -> None:
+    """Parquet with the format's own Bloom filter for each row group and column: a system reference beside our indexes."""
+    writer = df.write.mode("overwrite")
+    for c in columns:
+        writer = writer.option(f"parquet.bloom.filter.enabled#{c}", "true").option(f"parquet.bloom.filter.expected.ndv#{c}", str(distinct))
+    writer.parquet(path)
