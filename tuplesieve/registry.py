@@ -627,12 +627,12 @@ def learned_no_false_negatives(spark, d):
 @query()
 def ablation_report(spark, d):
     """lang_token at 0.1 %: with all parts, then without the front filter, without character networks, with shifts."""
-    base = {"rate": 0.001}
+    base = {"rate": 0.001, "most": 6000, "epochs": 4}
     return _report(
         spark,
         _lang(spark, d, "all", layout="sandwich", **base),
         _lang(spark, d, "no front filter", layout="plain", **base),
-        _lang(spark, d, "no character network", high_card=float("inf"), layout="sandwich", most=5000, **base),
+        _lang(spark, d, "no character network", high_card=float("inf"), layout="sandwich", **base),
         _lang(spark, d, "shifts 0.3", layout="sandwich", lam=0.3, **base),
     )
 
