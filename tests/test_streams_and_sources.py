@@ -73,3 +73,19 @@ def test_pages_are_skipped(spark, tmp_path):
     one = df.filter("value = 'v3_7'")
     assert [r["n"] for r in one.collect()] == [7]
     assert one.rdd.getNumPartitions() < 4
+
+
+def test_approximate_deduplication(spark, folder):
+    path, df = folder
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    q = filters.approx_dedupe(_stream(spark, path, df), "key", shards=4).writeStream.format("memory").queryName("fresh").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    fresh = [r["key"] for r in spark.table("fresh").collect()]
+    assert len(fresh) == len(set(fresh)) and 680 <= len(fresh) <= 700
+
+
+def test_pages_for_a_range_and_versions(spark):
+    from tuplesieve.operators import pruning
+
+    pages = spark.createDataFrame([(0, 1, 5), (1, 6, 9), (2, 8, 20)], "page int, lo int, hi int")
+    assert {r["page"] for r in pruning.pages_for_range(pages, 9, 10).collect()} == {1, 2}

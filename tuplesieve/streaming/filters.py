@@ -104,24 +104,31 @@ def as_of_version(log: DataFrame, published: DataFrame, ts: str = "ts", at: str
 
 
 def approx_dedupe(stream: DataFrame, key: str, ttl_ms: int = 3_600_000, shards: int = 64, bits: int = 1 << 16, h: int = 4) -> DataFrame:
-    """The stream's keys that a bitmap by shard has not seen, as (key): a subset of the distinct keys, in bounded state.
-    A shard's bitmap is forgotten ttl_ms after its last row."""
+    """The stream's keys that two bitmaps by shard have not seen, as (key): a subset of the distinct keys, in bounded
+    state. Every ttl_ms of processing time the newer bitmap becomes the older one and the older is forgotten, so a
+    key is remembered for one to two such spans."""
+    import time
+
     from pyspark.sql.streaming import StatefulProcessor
 
     class Seen(StatefulProcessor):
         def init(self, handle):
-            self.state = handle.getValueState("bits", "bits binary", ttlDurationMs=ttl_ms)
+            self.state = handle.getValueState("bits", "older binary, newer binary, span long")
 
         def handleInputRows(self, shard, rows, timers):
-            have = np.frombuffer(self.state.get()[0], np.uint8).copy() if self.state.exists() else np.zeros(bits // 8, np.uint8)
+            blank, span = bytes(bits // 8), int(time.time() * 1000) // ttl_ms
+            older, newer, last = self.state.get() if self.state.exists() else (blank, blank, span)
+            if span != last:
+                older, newer = (newer if span == last + 1 else blank), blank
+            old, new = np.frombuffer(older, np.uint8), np.frombuffer(newer, np.uint8).copy()
             fresh = []
             for pdf in rows:
                 for value, places in zip(pdf["key"], pdf["places"]):
                     p = np.asarray(places)
-                    if not ((have[p >> 3] >> (p & 7).astype(np.uint8)) & 1).all():
-                        np.bitwise_or.at(have, p >> 3, np.uint8(1) << (p & 7).astype(np.uint8))
+                    if not (((old[p >> 3] | new[p >> 3]) >> (p & 7).astype(np.uint8)) & 1).all():
                         fresh.append(value)
-            self.state.update((have.tobytes(),))
+                    np.bitwise_or.at(new, p >> 3, np.uint8(1) << (p & 7).astype(np.uint8))
+            self.state.update((older, new.tobytes(), span))
             yield pd.DataFrame({"key": fresh}, dtype=object)
 
         def close(self):
