@@ -216,6 +216,17 @@ def test_bin_completion_is_optimal_on_small_cases():
         assert sum(n for _, n in plan) == least(items, 30)
 
 
+def test_bin_completion_works_on_the_whole_histogram():
+    for histogram, most in (({600: 1000, 406: 2000, 212: 2000}, 1875), ({140: 1000}, 143), ({600: 10**9, 406: 2 * 10**9, 212: 2 * 10**9}, 1_875_000_000)):
+        plan = packing.solve(histogram)
+        got = Counter()
+        for lengths, n in plan:
+            assert sum(lengths) <= 1024
+            for x in lengths:
+                got[x] += n
+        assert got == histogram and sum(n for _, n in plan) <= most
+
+
 def test_encoder_equals_the_tokenizer():
     from tokenizers import Tokenizer
 

@@ -1,10 +1,10 @@
 """Best-fit packing of token pieces by bin completion.
 
-Only the histogram of piece lengths, at most `room` numbers, reaches the driver. There, around the largest length
-left, the fullest filling is chosen and repeated as often as the counts allow; the bins at the end, where waste
-arises, are solved again by branch and bound over undominated fillings, pruned by the waste that the incumbent
-leaves. The plan is a list of patterns with multiplicities; each piece finds its sequence from its rank among the
-pieces of its length.
+Only the histogram of piece lengths, at most `room` numbers, reaches the driver. Best-fit decreasing and the fullest
+filling around the largest piece left, both on the histogram, give a first plan. Branch and bound over undominated
+patterns with multiplicities then works on the whole histogram, pruned by the bins that the waste so far leaves.
+The plan is a list of patterns with multiplicities; each piece finds its sequence from its rank among the pieces of
+its length.
 
 Defined cases: a null text is an empty text, whose only token is the end mark; every document has a piece;
 repeated rows are packed each for itself; an empty table gives no sequences; other columns are ignored.
@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import base64
 import functools
+import hashlib
 import os
 import re
 import zlib
@@ -146,150 +147,211 @@ def pieces(docs: DataFrame, vocabulary: str | None = None, room: int = ROOM, end
 # --- the plan, on lengths only
 
 
+def _reach(counts: np.ndarray, top: int, room: int) -> tuple[list[int], list[int]]:
+    """The lengths up to top that are left, ascending, and for each the set of sums up to room (as bits of a number)
+    that pieces up to that length can have; one set more, of the empty sum, comes first."""
+    sizes = (np.flatnonzero(counts[1 : top + 1]) + 1).tolist()
+    sets, full = [1], (1 << (room + 1)) - 1
+    for x in sizes:
+        sets.append(_more(sets[-1], x, int(counts[x]), room) & full)
+    return sizes, sets
+
+
+def _more(sums: int, x: int, n: int, room: int) -> int:
+    n, step = min(n, room // x), 1
+    while n > 0:
+        k = min(step, n)
+        sums |= sums << (x * k)
+        n -= k
+        step *= 2
+    return sums
+
+
+def _read(counts: np.ndarray, sizes: list[int], sets: list[int], at: int, goal: int) -> list[int]:
+    """Pieces of the first `at` lengths that sum up to goal, as many of the largest as can be."""
+    out: list[int] = []
+    while goal:
+        x = sizes[at - 1]
+        k = min(int(counts[x]), goal // x)
+        while not sets[at - 1] >> (goal - k * x) & 1:
+            k -= 1
+        out += [x] * k
+        goal -= k * x
+        at -= 1
+    return out
+
+
 def fullest(counts: np.ndarray, room: int) -> list[int]:
-    """Lengths, largest first, of a filling of `room` with the largest sum; of several, that with the fewest pieces."""
-    have = counts > 0
-    for goal in range(min(room, len(counts) - 1) if room < len(counts) else room, 0, -1):
-        if goal < len(counts) and have[goal]:
-            return [goal]
-        if pair := _pair(counts, have, goal):
-            return pair
-        for a in np.flatnonzero(have[: goal - 1])[::-1] if goal > 2 else ():
-            if 3 * a < goal:
-                break
-            counts[a] -= 1
-            rest = _pair(counts, counts > 0 if counts[a] == 0 else have, goal - int(a))
-            counts[a] += 1
-            if rest and rest[0] <= a:
-                return [int(a), *rest]
-        if not have[1 : goal].any():
-            continue
-        if have[:goal].sum() and goal == room:
-            # Four and more: the largest that fits, then the fullest filling of what is left.
-            a = int(np.flatnonzero(have[:goal])[-1])
-            counts[a] -= 1
-            rest = fullest(counts, goal - a)
-            counts[a] += 1
-            if a + sum(rest) == goal:
-                return sorted([a, *rest], reverse=True)
-    return []
-
-
-def _pair(counts: np.ndarray, have: np.ndarray, goal: int) -> list[int]:
-    low, top = (goal + 1) // 2, min(goal - 1, len(counts) - 1)
-    if low > top:
-        return []
-    a = np.arange(top, low - 1, -1)
-    fits = have[a] & have[goal - a]
-    if goal % 2 == 0 and counts[goal // 2] < 2 and a[-1] == goal // 2:
-        fits[-1] = False
-    k = np.flatnonzero(fits)
-    return [int(a[k[0]]), int(goal - a[k[0]])] if len(k) else []
+    """Lengths, largest first, of a filling of `room` with the largest sum; of several, that with the largest pieces."""
+    sizes, sets = _reach(counts, min(room, len(counts) - 1), room)
+    return _read(counts, sizes, sets, len(sizes), (sets[-1] & ((1 << (room + 1)) - 1)).bit_length() - 1)
 
 
 def lower_bound(counts: np.ndarray, room: int) -> int:
     """Bins that any packing needs: by sum, and by pieces of which no two share a bin with smaller ones counted in."""
-    sizes = np.arange(len(counts))
-    best = -(-int((sizes * counts).sum()) // room)
-    for k in range(0, room // 2 + 1):
-        large = counts[room - k + 1 :].sum() if room - k + 1 < len(counts) else 0
-        middle = slice(room // 2 + 1, room - k + 1)
-        mid, mid_sum = counts[middle].sum(), (sizes[middle] * counts[middle]).sum()
-        small = slice(max(k, 1), room // 2 + 1)
-        need = (sizes[small] * counts[small]).sum() - (mid * room - mid_sum)
-        best = max(best, int(large + mid + max(0, -(-int(need) // room))))
-    return best
+    sizes = np.arange(room + 1)
+    n = np.zeros(room + 1, np.int64)
+    n[: len(counts)] = counts[: room + 1]
+    number, total = np.concatenate([[0], np.cumsum(n)]), np.concatenate([[0], np.cumsum(n * sizes)])
+    k, half = np.arange(0, room // 2 + 1), room // 2 + 1
+    large = number[-1] - number[np.minimum(room - k + 1, room + 1)]
+    mid, mid_sum = number[room - k + 1] - number[half], total[room - k + 1] - total[half]
+    need = total[half] - total[np.maximum(k, 1)] - (mid * room - mid_sum)
+    return int(max(-(-int(total[-1]) // room), (large + mid + np.maximum(0, -(-need // room))).max()))
+
+
+def best_fit(counts: np.ndarray, room: int) -> list[tuple[tuple[int, ...], int]]:
+    """Best-fit decreasing on the histogram: bins that are filled alike are one pattern."""
+    open_: dict[int, dict[tuple[int, ...], int]] = {}
+    for x in np.flatnonzero(counts)[::-1].tolist():
+        n = int(counts[x])
+        for left in sorted(k for k in open_ if k >= x) + [room]:
+            # Pieces fill a bin while they fit: it stays the one with the least room.
+            each = left // x
+            groups = {(): -(-n // each)} if left == room else dict(open_[left])
+            for pattern, bins in groups.items():
+                if not n:
+                    break
+                for k, times in ((each, min(bins, n // each)), (n % each, int(n // each < bins and n % each > 0))):
+                    if times:
+                        if pattern:
+                            open_[left][pattern] -= times
+                            if not open_[left][pattern]:
+                                del open_[left][pattern]
+                        grown, rest = (*pattern, *[x] * k), left - k * x
+                        open_.setdefault(rest, {})[grown] = open_.get(rest, {}).get(grown, 0) + times
+                        n -= k * times
+            if not n:
+                break
+        open_ = {k: v for k, v in open_.items() if v}
+    return [(p, n) for groups in open_.values() for p, n in groups.items()]
 
 
-def undominated(items: list[int], room: int, most: int) -> list[tuple[int, ...]]:
-    """Fillings of `room` from items (descending), fullest first, without those that a single swap makes fuller:
-    one or two chosen pieces for one larger piece that is still free and fits."""
+def times_of(counts: np.ndarray, pattern) -> int:
+    used = np.bincount(pattern, minlength=len(counts))
+    return int((counts[used > 0] // used[used > 0]).min())
+
+
+def fill_first(counts: np.ndarray, room: int) -> list[tuple[tuple[int, ...], int]]:
+    """Around the largest piece left always its fullest filling, as often as the counts allow."""
+    left, out = counts.copy(), []
+    while left.any():
+        pattern = undominated(left, room, 1)[0]
+        times = times_of(left, pattern)
+        left -= np.bincount(pattern, minlength=len(left)) * times
+        out.append((pattern, times))
+    return out
+
+
+def undominated(counts: np.ndarray, room: int, most: int, steps: int = 2000) -> list[tuple[int, ...]]:
+    """Patterns around the largest piece left, the fullest first, without those that a single swap makes fuller: one
+    or two of the other pieces for one larger piece that is left and fits. If there are more maximal fillings than
+    `steps` finds, the fullest one for each of the largest `most` second pieces is taken."""
+    head = int(np.flatnonzero(counts)[-1])
+    free = counts.copy()
+    free[head] -= 1
+    room -= head
+    if most == 1:
+        return [(head, *fullest(free, room))]
+    sizes, sets = _reach(free, min(room, head), room)
     found: set[tuple[int, ...]] = set()
-    free = {x: items.count(x) for x in set(items)}
-    order = sorted(free, reverse=True)
+    taken = [0]
 
-    def grow(at: int, left: int, chosen: list[int]) -> None:
-        if len(found) >= most:
+    def grow(at: int, left: int, chosen: tuple[int, ...]) -> None:
+        taken[0] += 1
+        if taken[0] > steps:
             return
         whole = True
-        for k in range(at, len(order)):
-            x = order[k]
+        for k in range(at, -1, -1):
+            x = sizes[k]
             if x <= left and free[x] > chosen.count(x):
                 whole = False
-                grow(k, left - x, [*chosen, x])
-        if whole:
-            found.add(tuple(chosen))
-
-    grow(0, room, [])
+                grow(k, left - x, (*chosen, x))
+        # What fits beside it may be larger than the last piece chosen: that filling is found elsewhere.
+        if whole and not any(x <= left and free[x] > chosen.count(x) for x in sizes[at + 1 :]):
+            found.add(chosen)
+
+    grow(len(sizes) - 1, room, ())
+    if taken[0] > steps:
+        found = {tuple(fullest(free, room))}
+        for k in range(len(sizes) - 1, max(-1, len(sizes) - 1 - most), -1):
+            x = sizes[k]
+            free[x] -= 1
+            rest = _more(sets[k], x, int(free[x]), room) & ((1 << (room - x + 1)) - 1)
+            found.add((x, *_read(free, sizes[: k + 1], [*sets[: k + 1], rest], k + 1, rest.bit_length() - 1)))
+            free[x] += 1
+
+    there = np.array(sizes, int)
 
     def dominated(f: tuple[int, ...]) -> bool:
-        slack = room - sum(f)
-        parts = {*f, *(f[i] + f[j] for i in range(len(f)) for j in range(i))}
-        return any(free[x] > f.count(x) and any(p < x <= p + slack or (p == x and p not in f) for p in parts) for x in free)
-
-    kept = [f for f in found if not dominated(f)] or sorted(found, key=sum)[-1:]
-    return sorted(kept, key=lambda f: (-sum(f), len(f), f))
-
-
-def complete(items: list[int], room: int, incumbent: list[list[int]], nodes: int = 600, width: int = 40) -> list[list[int]]:
-    """Branch and bound: bins of items, fewer than the incumbent's if found within `nodes`."""
-    best, total, seen = incumbent, sum(items), [0]
-    least = max(-(-total // room), sum(2 * x > room for x in items))
-
-    def go(rest: list[int], bins: list[list[int]], waste: int) -> None:
-        nonlocal best
-        if not rest:
-            if len(bins) < len(best):
-                best = [list(b) for b in bins]
-            return
-        seen[0] += 1
-        if seen[0] > nodes or len(best) <= least:
-            return
-        head, tail = rest[0], rest[1:]
-        for f in undominated(tail, room - head, width):
-            lost = waste + room - head - sum(f)
-            # One bin fewer than the incumbent leaves only so much waste.
-            if lost > (len(best) - 1) * room - total:
+        slack, distinct = room - sum(f), sorted(set(f))
+        spare = np.array([x for x in there.tolist() if free[x] > f.count(x)], int)
+        parts = {*distinct, *(f[i] + f[j] for i in range(len(f)) for j in range(i))}
+        return any((spare[np.searchsorted(spare, p, "right") :][:1] <= p + slack).any() or (p not in distinct and p in spare) for p in parts)
+
+    kept = [f for f in found if not dominated(f)] or [max(found, key=lambda f: (sum(f), f))]
+    return [(head, *f) for f in sorted(kept, key=lambda f: (-sum(f), [-x for x in f]))][:most]
+
+
+#: Patterns tried for the largest piece left, and steps of the search in all: neither depends on the number of bins.
+WIDTH, NODES = 40, 2500
+
+
+def complete(counts: np.ndarray, room: int, incumbent: list[tuple[tuple[int, ...], int]], nodes: int = NODES, width: int = WIDTH) -> list[tuple[tuple[int, ...], int]]:
+    """Bin completion by branch and bound on the whole histogram: a step takes a pattern around the largest piece
+    left a number of times, the most the counts allow or a power of two below. Rounds allow more and more deviations
+    from the fullest pattern taken most often, anywhere on the way down, and a step is cut if the bins so far and the
+    bound of what is left, which counts all waste, reach the incumbent."""
+    best, bins, seen, least = incumbent, sum(n for _, n in incumbent), 0, lower_bound(counts, room)
+    deviations = 1
+    while bins > least and seen < nodes:
+        visited: dict[bytes, tuple[int, int]] = {}
+        # (counts before the last pattern, bins used, patterns as a linked list, deviations left)
+        stack, cut_off = [(counts, 0, None, deviations)], False
+        while stack and seen < nodes and bins > least:
+            left, used, path, spare = stack.pop()
+            if path:
+                left = left - np.bincount(path[0], minlength=len(left)) * path[1]
+            if not left.any():
+                if used < bins:
+                    bins, best = used, []
+                    while path:
+                        best.append(path[:2])
+                        path = path[2]
                 continue
-            after = list(tail)
-            for x in f:
-                after.remove(x)
-            go(after, [*bins, [head, *f]], lost)
-
-    go(sorted(items, reverse=True), [], 0)
+            if used + lower_bound(left, room) >= bins:
+                continue
+            state = hashlib.blake2b(left.tobytes(), digest_size=16).digest()
+            if state in visited and visited[state][0] <= used and visited[state][1] >= spare:
+                continue
+            visited[state] = (used, spare)
+            seen += 1
+            after = []
+            for k, pattern in enumerate(undominated(left, room, width if spare else 1)):
+                times, j = times_of(left, pattern), 0
+                while times:
+                    # The order of patterns and of multiplicities is part of the price, so good ones come early.
+                    if (price := int(k > 0) * (1 + k // 4) + j) > spare:
+                        cut_off = True
+                        break
+                    after.append((left, used + times, (pattern, times, path), spare - price))
+                    times, j = (times // 2 if j else 1 << (times - 1).bit_length() - 1 if times > 1 else 0), j + 1
+            if not spare:
+                cut_off = True
+            stack += reversed(after)
+        if not cut_off:
+            break
+        deviations *= 2
     return best
 
 
-def solve(histogram: dict[int, int], room: int = ROOM, tail: int = 24) -> list[tuple[list[int], int]]:
+def solve(histogram: dict[int, int], room: int = ROOM, nodes: int = NODES) -> list[tuple[list[int], int]]:
     """Patterns (lengths, descending) with how often each is used."""
     counts = np.zeros(room + 1, np.int64)
     for size, n in histogram.items():
         counts[size] = n
-    left, patterns = counts.copy(), []
-    while left.any():
-        head = int(np.flatnonzero(left)[-1])
-        left[head] -= 1
-        fill = fullest(left, room - head) if head < room else []
-        left[head] += 1
-        used = np.bincount([head, *fill], minlength=room + 1)
-        times = int((left[used > 0] // used[used > 0]).min())
-        left -= used * times
-        patterns.append(([head, *fill], times))
-    bins = sum(n for _, n in patterns)
-    if bins > lower_bound(counts, room):
-        # The last bins, and those with waste, again by branch and bound.
-        order = sorted(range(len(patterns)), key=lambda k: sum(patterns[k][0]))
-        again: list[list[int]] = []
-        for k in order:
-            lengths, n = patterns[k]
-            take = min(n, tail - len(again))
-            if take <= 0:
-                break
-            again += [lengths] * take
-            patterns[k] = (lengths, n - take)
-        better = complete([x for b in again for x in b], room, again)
-        patterns = [(p, n) for p, n in patterns if n] + [(sorted(b, reverse=True), 1) for b in better]
-    return patterns
+    incumbent = min(best_fit(counts, room), fill_first(counts, room), key=lambda plan: sum(n for _, n in plan))
+    return [(sorted(map(int, p), reverse=True), int(n)) for p, n in complete(counts, room, incumbent, nodes)]
 
 
 def assign(cut: DataFrame, room: int = ROOM) -> DataFrame:
