@@ -215,3 +215,12 @@ def test_estimate(structured):
     exactly = {r["mask"]: r["keys"] for r in metrics.closure_size(keys.closure(structured, ["a", "b", "c"])).collect()}
     for r in keys.estimate(structured, ["a", "b", "c"]).collect():
         assert r["keys"] == pytest.approx(exactly[r["mask"]], rel=0.05, abs=1)
+
+
+def test_a_dictionary_is_never_cut(structured, monkeypatch):
+    counts = train.distinct_counts(structured, ["a"])
+    monkeypatch.setattr(train, "MAX_DICTIONARY", counts["a"])
+    assert len(train.slots_of(structured, ["a"], float("inf"))[0].values) >= counts["a"]
+    monkeypatch.setattr(train, "MAX_DICTIONARY", counts["a"] - 1)
+    with pytest.raises(ValueError, match="distinct values"):
+        train.slots_of(structured, ["a"], float("inf"))

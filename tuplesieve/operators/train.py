@@ -16,7 +16,7 @@ from tuplesieve.operators.keys import canonical
 from tuplesieve.operators.network import Slot, TupleNet, columns_of
 from tuplesieve.operators.robust import ShiftedLoss
 
-#: Rows collected at most for training on the driver, and values of a lookup dictionary.
+#: Rows collected at most for training on the driver, and values of a lookup dictionary; more values are an error.
 MAX_SAMPLE, MAX_DICTIONARY = 2_000_000, 1_000_000
 
 
@@ -36,7 +36,10 @@ def slots_of(df: DataFrame, attrs, high_card: float = 500, counts: dict[str, int
     out = []
     for a, kind in choose({a: counts[a] for a in attrs}, high_card).items():
         if kind == "lookup":
-            values = [r[0] for r in rows.select(a).distinct().orderBy(F.col(a).asc_nulls_first()).limit(MAX_DICTIONARY).collect()]
+            # A dictionary cut short would make false negatives: values outside it are taken for values of no key.
+            values = [r[0] for r in rows.select(a).distinct().orderBy(F.col(a).asc_nulls_first()).limit(MAX_DICTIONARY + 1).collect()]
+            if len(values) > MAX_DICTIONARY:
+                raise ValueError(f"{a} has more than {MAX_DICTIONARY} distinct values, too many for a lookup dictionary: lower high_card, so that it gets a character network")
             out.append(Slot(a, kind, values=values))
         else:
             chars = rows.select(F.explode(F.array_distinct(F.split(a, ""))).alias("c")).filter("c <> ''").groupBy("c").count().orderBy("c").limit(4096).collect()
