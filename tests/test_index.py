@@ -224,3 +224,16 @@ def test_a_dictionary_is_never_cut(structured, monkeypatch):
     monkeypatch.setattr(train, "MAX_DICTIONARY", counts["a"] - 1)
     with pytest.raises(ValueError, match="distinct values"):
         train.slots_of(structured, ["a"], float("inf"))
+
+
+def test_the_sweep_builds_and_measures_each_index(structured):
+    from tuplesieve.operators import workloads
+
+    rows = {r["attrs"]: r for r in workloads.subset_sweep(structured, ["a", "b", "c"], n_negatives=2000, most=200, epochs=2, high_card=15, subsets=[("a", "b"), ("a", "c")]).collect()}
+    assert set(rows) == {"a,b", "a,c"}
+    for name, r in rows.items():
+        attrs = name.split(",")
+        assert r["n_keys"] == keys.closure(structured.select(*attrs), attrs).count() and r["false_negatives"] == 0
+        assert r["total_bits"] == r["model_bits"] + r["front_bits"] + r["backup_bits"]
+    # a and c have no negatives: no rate is made up.
+    assert rows["a,c"]["fpr"] is None and rows["a,c"]["layout"] == "classical" and 0 <= rows["a,b"]["fpr"] < 0.1

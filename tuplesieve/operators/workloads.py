@@ -4,16 +4,13 @@ from __future__ import annotations
 
 from itertools import combinations
 
-import numpy as np
-import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tuplesieve.operators import keys, learned, metrics, negatives, score, train
-from tuplesieve.operators.network import Slot, TupleNet, columns_of, sigmoid
-from tuplesieve.operators.ranks import ranked
+from tuplesieve.operators import bloom, keys, learned, metrics, negatives, score, train
+from tuplesieve.operators.network import TupleNet
+from tuplesieve.operators.ranks import checkpointed, ranked
 from tuplesieve.plans import sizing
-from tuplesieve.plans.spec import mask_list, mask_of
 from tuplesieve.sources.io import load
 
 GEO = ["cust_region", "cust_nation", "segment", "cust_name", "supp_region", "supp_nation", "supp_name"]
@@ -129,56 +126,28 @@ def evaluate(df: DataFrame, attrs, name: str, rate: float = 0.01, masks="all", m
     return out
 
 
-def subset_sweep(df: DataFrame, attrs, rate: float = 0.01, n_negatives: int = 20_000, most: int = 1500, epochs: int = 12, dim: int = 4, hidden: int = 12, high_card: float = 500) -> DataFrame:
-    """Every subset of two or more attributes: its closure's size, and the bits of a classical and a learned index at
-    the rate. Closure and negatives are made once; a subset's are those whose specified slots lie in it. Models are
-    fitted in parallel, one group for each subset, on at most `most` keys and as many negatives, chosen by hash."""
+SWEEP = "attrs string, k int, " + learned.REPORT.split(", ", 1)[1]
+
+
+def subset_sweep(df: DataFrame, attrs, rate: float = 0.01, n_negatives: int = 20_000, most: int = 1500, epochs: int = 12, dim: int = 4, hidden: int = 12, high_card: float = 500, subsets=None) -> DataFrame:
+    """An index for every subset of two or more attributes (or for those given), built and measured by evaluate():
+    a network is fitted on at most `most` keys and as many negatives, scores the subset's whole closure, gets its
+    cutoff from tuning negatives; the rate comes from test negatives, false negatives from all keys. Encoders follow
+    the whole table. A subset without negatives gets the classical filter, and no rate (null). Subsets run one after
+    another; only their reports, one row each, are on the driver."""
     attrs = list(attrs)
-    k = len(attrs)
-    closed = keys.closure(df, attrs).persist()
-    weights = {r["mask"]: r["keys"] for r in metrics.closure_size(closed).collect()}
-    drawn = negatives.mask_matched(df, attrs, n_negatives, 1, "all", weights).unionByName(negatives.pairwise(df, attrs, n_negatives, 2))
-    subsets = [mask_of(attrs, s) for size in range(2, k + 1) for s in combinations(attrs, size)]
-    sizes = {s: sum(weights.get(m, 0) for m in mask_list(k) if m & s == s) for s in subsets}
-    inside = F.filter(F.array(*[F.lit(s) for s in subsets]), lambda s: F.col("mask").bitwiseAND(s) == s)
-    spread = lambda t, y: t.select(F.explode(inside).alias("subset"), "mask", *attrs, F.xxhash64("key").alias("h"), F.lit(y).alias("y"))
-    # Keeping each group's rows of least hash needs no sort of whole groups: a hash cutoff by group size comes first.
-    share = F.element_at(F.create_map(*[F.lit(x) for s in subsets for x in (s, min(1.0, 3.0 * most / max(1, sizes[s])))]), F.col("subset"))
-    thinned = spread(closed, 1.0).filter(F.pmod(F.col("h"), F.lit(1_000_000)) < share * 1_000_000).unionByName(spread(drawn, 0.0))
-
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        subset = int(pdf["subset"].iloc[0])
-        used = [a for i, a in enumerate(attrs) if not subset >> (k - 1 - i) & 1]
-        pdf = pdf.sort_values("h")
-        pos, neg = pdf[pdf["y"] == 1].head(2 * most), pdf[pdf["y"] == 0].head(2 * most)
-        both = pd.concat([pos, neg])
-        clean = {a: [None if pd.isna(v) else v for v in both[a]] for a in used}
-        slots = []
-        for a in used:
-            values = sorted({v for v in clean[a] if v is not None})
-            slots.append(Slot(a, "lookup", values=[None, *values]) if len(values) <= high_card else Slot(a, "gru", chars="".join(sorted(set("".join(values))))))
-        masks = np.array([sum(1 << (len(used) - 1 - j) for j, a in enumerate(used) if m >> (k - 1 - attrs.index(a)) & 1) for m in both["mask"]], np.int64)
-        labels = both["y"].to_numpy()
-        half = np.arange(len(both)) % 2 == 0
-        net = TupleNet(slots, dim, hidden)
-        layout, tpr, fpr = "classical", 0.0, 0.0
-        if len(neg) >= 20:
-            fit = lambda rows: ({a: [v for v, h in zip(clean[a], rows) if h] for a in used}, masks[rows], labels[rows])
-            net = train.fit_arrays(net, *fit(half), epochs=epochs, rate=0.02, batch_rows=256)
-            values, own_masks, y = fit(~half)
-            z = sigmoid(net.forward(columns_of(values, own_masks, used))[0])
-            best = np.inf
-            for tau in np.unique(np.round(z, 3)):
-                t, f = ((z[y == c] >= tau).sum() + 0.5 for c in (1, 0))
-                t, f = t / ((y == 1).sum() + 1), f / ((y == 0).sum() + 1)
-                kind = sizing.layout_of(rate, t, f)
-                bits = sizing.bits_for(kind, rate, t, f)
-                if bits < best:
-                    best, layout, tpr, fpr = bits, kind, t, f
-        n = sizes[subset]
-        classical = sizing.classical(n, rate).m
-        model = net.parameters * 32
-        bits = n * sizing.bits_for(layout, rate, tpr, fpr) + model if layout != "classical" else classical
-        return pd.DataFrame([(",".join(used), len(used), n, layout, model, int(min(bits, 2**62)), classical, 1 - bits / classical if classical else 0.0, tpr, fpr)], columns=["attrs", "k", "n_keys", "layout", "model_bits", "total_bits", "classical_bits", "reduction", "tpr", "model_fpr"])
-
-    return thinned.groupBy("subset").applyInPandas(run, "attrs string, k int, n_keys long, layout string, model_bits long, total_bits long, classical_bits long, reduction double, tpr double, model_fpr double")
+    rows = checkpointed(keys.canonical(df, attrs).distinct())
+    reports = []
+    for used in subsets or [s for size in range(2, len(attrs) + 1) for s in combinations(attrs, size)]:
+        used, part = list(used), rows.select(*used).distinct()
+        try:
+            report = evaluate(part, used, "", rate, high_card=high_card, n_negatives=n_negatives, most=most, epochs=epochs, dim=dim, hidden=hidden)
+        except negatives.NoNegatives:
+            closed = keys.closure(part, used).persist()
+            n = closed.count()
+            size = sizing.choose_layout(rate, 0.0, 0.0, force="classical")
+            index = learned.LearnedIndex(tuple(used), size, None, n, None, bloom.build(closed, "key", learned.bloom_plan(n, rate, 1)))
+            report = learned.report(index, "", closed.limit(0), closed)
+            closed.unpersist()
+        reports.append((",".join(used), len(used), *[report[c.split()[0]] for c in SWEEP.split(", ")[2:]]))
+    return df.sparkSession.createDataFrame(reports, SWEEP)
