@@ -237,3 +237,17 @@ def test_the_sweep_builds_and_measures_each_index(structured):
         assert r["total_bits"] == r["model_bits"] + r["front_bits"] + r["backup_bits"]
     # a and c have no negatives: no rate is made up.
     assert rows["a,c"]["fpr"] is None and rows["a,c"]["layout"] == "classical" and 0 <= rows["a,b"]["fpr"] < 0.1
+
+
+def test_the_main_experiment_is_registered_on_all_attributes(monkeypatch):
+    from tuplesieve import registry
+    from tuplesieve.operators import workloads
+
+    asked = []
+    monkeypatch.setattr(workloads, "impressions_geo", lambda spark, d: None)
+    monkeypatch.setattr(workloads, "subset_sweep", lambda df, attrs, **more: asked.append(list(attrs)))
+    monkeypatch.setattr(workloads, "evaluate", lambda df, attrs, name, **more: asked.append([*attrs, more.get("masks", "all")]))
+    monkeypatch.setattr(registry, "_report", lambda *rows: None)
+    registry.queries()["subset_sweep_report"](None, "")
+    registry.queries()["wildcard_index_report"](None, "")
+    assert asked == [workloads.GEO, [*workloads.GEO, "all"]]

@@ -143,6 +143,11 @@ def top_masks_by_size(spark, d):
     return metrics.top_masks(closure_size_by_mask(spark, d), "keys", 5)
 
 
+@query(f"WITH {SALES}, {closure_sql('sales', W.GEO)} SELECT mask, count(*)::BIGINT AS keys FROM keyed GROUP BY mask")
+def closure_size_all_attributes(spark, d):
+    return metrics.closure_size(keys.closure(W.impressions_geo(spark, d), W.GEO))
+
+
 # --- classical filters
 
 
@@ -319,6 +324,15 @@ def control_pair_density(spark, d):
     return metrics.pair_density(W.impressions_flat(spark, d).select("priority", "status", "segment"), ["priority", "status", "segment"]).select("a", "b", "observed", "possible")
 
 
+FLAT = """flat AS (SELECT o_orderpriority AS priority, o_orderstatus AS status, c_mktsegment AS segment, n_name AS nation, p_brand AS brand, p_type AS type, l_suppkey::VARCHAR AS suppkey
+  FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN part ON l_partkey = p_partkey)"""
+
+
+@query(f"WITH {FLAT} " + " UNION ALL ".join(f"SELECT '{a}' AS a, '{b}' AS b, (SELECT count(*) FROM (SELECT DISTINCT {a}, {b} FROM flat))::BIGINT AS observed, (count(DISTINCT {a}) * count(DISTINCT {b}))::BIGINT AS possible FROM flat" for i, a in enumerate(W.FLAT) for b in W.FLAT[i + 1 :]))
+def control_pair_density_all(spark, d):
+    return metrics.pair_density(W.impressions_flat(spark, d), W.FLAT).select("a", "b", "observed", "possible")
+
+
 @query(f"WITH {SALES} " + " UNION ALL ".join(f"SELECT '{a}' AS attr, count(DISTINCT {a})::BIGINT AS n, CASE WHEN count(DISTINCT {a}) > 500 THEN 'gru' ELSE 'lookup' END AS encoder FROM sales" for a in W.GEO))
 def encoder_choice(spark, d):
     counts = train.distinct_counts(W.impressions_geo(spark, d), W.GEO)
@@ -344,6 +358,17 @@ def clustered_pages(spark, d):
     return W.shipmonth_page(spark, d).distinct()
 
 
+def _paged(name: str, value: str, table: str, order: str, rows: int) -> str:
+    return f"SELECT '{name}' AS relation, count(*)::BIGINT AS pairs FROM (SELECT DISTINCT v, i // {rows} AS page FROM (SELECT {value} AS v, row_number() OVER (ORDER BY {order}) - 1 AS i FROM {table}))"
+
+
+@query(" UNION ALL ".join([_paged("user", "user_id", "events", "event_id", 100), _paged("hour", "strftime(ts, '%Y-%m-%d %H')", "events", "event_id", 5), _paged("supplier", "l_suppkey", "lineitem", ", ".join(W.LINE_ORDER), 50)]))
+def page_relation_sizes(spark, d):
+    made = {"user": W.user_page, "hour": W.hour_page, "supplier": W.supplier_page}
+    sizes = [f(spark, d).distinct().agg(F.count("*").alias("pairs")).select(F.lit(n).alias("relation"), "pairs") for n, f in made.items()]
+    return sizes[0].unionByName(sizes[1]).unionByName(sizes[2])
+
+
 PAGE_NEGATIVES = f"""pos AS (SELECT DISTINCT event_date, page FROM paged),
 dv AS (SELECT event_date, row_number() OVER (ORDER BY event_date) - 1 AS r, count(*) OVER () AS n FROM (SELECT DISTINCT event_date FROM pos)),
 dp AS (SELECT page, row_number() OVER (ORDER BY page) - 1 AS r, count(*) OVER () AS n FROM (SELECT DISTINCT page FROM pos)),
@@ -655,8 +680,14 @@ def popcount_leak_report(spark, d):
 
 @query()
 def subset_sweep_report(spark, d):
-    """Every subset of two or more of five attributes of the sales log."""
-    return W.subset_sweep(W.impressions_geo(spark, d), ["cust_region", "cust_nation", "segment", "supp_region", "supp_nation"])
+    """Every subset of two or more of the seven attributes of the sales log."""
+    return W.subset_sweep(W.impressions_geo(spark, d), W.GEO)
+
+
+@query()
+def wildcard_index_report(spark, d):
+    """One learned index over all partial tuples of the seven attributes, character networks for the large ones."""
+    return _report(spark, W.evaluate(W.impressions_geo(spark, d), W.GEO, "geo, all wildcards, 1 %"))
 
 
 def flagship(spark: SparkSession, d: str) -> DataFrame:
