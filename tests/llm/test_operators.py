@@ -99,6 +99,19 @@ def test_simhash(spark, empty):
     assert simhash.digest(empty).count() == 0
 
 
+def test_rows_that_share_an_id_are_apart(spark):
+    def row(i, text):
+        return (i, text, "en", "s", 1, 1, 2, 3, 0.5, "x", "y", "z")
+
+    one, other, third = (" ".join(f"{w}{k}" for k in range(80)) for w in ("red", "blue", "green"))
+    rows = [row(1, one), row(1, other), row(2, other), row(3, one), row(4, third), row(4, third), row(5, one), row(None, one)]
+    kept = simhash.keep_one(spark.createDataFrame(rows, SCHEMA)).collect()
+    assert Counter((r["doc_id"], r["text"]) for r in kept) == Counter([(1, one), (1, other), (4, third), (None, one)])
+    rows = [row(1, other), row(2, one), row(2, other)]
+    kept = simhash.keep_one(spark.createDataFrame(rows, SCHEMA)).collect()
+    assert Counter((r["doc_id"], r["text"]) for r in kept) == Counter([(1, other), (2, one)])
+
+
 def test_tiles_lose_no_link(spark):
     gen = np.random.default_rng(2)
     base = gen.integers(0, 1 << 63, 200, dtype=np.uint64)

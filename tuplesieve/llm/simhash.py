@@ -175,9 +175,28 @@ def digest(docs: DataFrame) -> DataFrame:
     return classes(docs).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, radius: int = 4) -> DataFrame:
-    """docs without the later documents of each group: the least doc_id of a group stays, once. Rows with a null doc_id stay."""
-    verdict = classes(docs, radius)
-    kept = verdict.filter("doc_id = component_id").select(F.col("doc_id").alias("_kept")).distinct()
-    named = docs.join(kept, F.col("doc_id") == F.col("_kept"), "left_semi").dropDuplicates(["doc_id"])
-    return named.unionByName(docs.filter("doc_id is null"))
+def keep_one(docs: DataFrame, radius: int = 4, width: int = 4, seed: int = 42) -> DataFrame:
+    """docs without the later documents of each group: one row of the least doc_id of a group stays. Groups are of
+    fingerprints, so rows that share a doc_id and are no near copies are apart. Rows with a null doc_id stay."""
+    marked = fingerprints(docs, width, seed).filter("doc_id is not null")
+    distinct = checkpointed(marked.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    linked = components(links(distinct.select("fp", F.col("fp").alias("rep")), radius))
+    grouped = distinct.join(linked, F.col("fp") == F.col("id"), "left").groupBy(F.coalesce("component_id", "fp").alias("group"))
+    kept = checkpointed(grouped.agg(F.min(F.struct("least", "fp")).alias("k")).select(F.col("k.least").alias("_kept"), F.col("k.fp").alias("_kept_fp")))
+    # Columns travel under names that clash with none of these.
+    aside = {c: f"_c{k}" for k, c in enumerate(docs.columns)}
+    renamed = docs.select(*[F.col(c).alias(n) for c, n in aside.items()])
+    own, names = F.col(aside["doc_id"]).cast("long"), list(aside.values())
+    text_at = names.index(aside["text"])
+
+    def run(batches):
+        for batch in batches:
+            found = np.array([fingerprint(t, width, seed) for t in batch.column(text_at).to_pylist()], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(found, pa.int64())], [*names, "_fp"])
+
+    # Only rows whose doc_id stays are marked again.
+    candidates = renamed.join(kept.select("_kept").distinct(), own == F.col("_kept"), "left_semi")
+    again = candidates.mapInArrow(run, candidates.select("*").schema.add("_fp", "long"))
+    named = again.join(kept, (own == F.col("_kept")) & (F.col("_fp") == F.col("_kept_fp")), "left_semi").dropDuplicates([aside["doc_id"], "_fp"])
+    both = named.select(*names).unionByName(renamed.filter(own.isNull()))
+    return both.select(*[F.col(n).alias(c) for c, n in aside.items()])
