@@ -170,6 +170,17 @@ def test_mixing(spark, docs, empty):
     assert mixing.digest(empty).count() == 0
 
 
+def test_whole_mix_cuts_no_document(docs):
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    plan = {r["doc_id"]: r for r in mixing.digest(docs).collect()}
+    times = Counter()
+    for r in mixing.repeat(docs, whole=True).collect():
+        assert r["text"] == texts[r["doc_id"]]
+        times[r["doc_id"]] += 1
+    for i, r in plan.items():
+        assert times[i] == (1 if not r["size"] else (2 * r["taken"] + r["size"]) // (2 * r["size"]))
+
+
 def test_packing(docs, empty):
     from tokenizers import Tokenizer
 

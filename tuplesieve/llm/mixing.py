@@ -105,15 +105,19 @@ def first_words(text: Column, n: Column) -> Column:
     return F.array_join(hits, " ")
 
 
-def repeat(docs: DataFrame, epochs: int = 3, seed: int = 42) -> DataFrame:
+def repeat(docs: DataFrame, epochs: int = 3, seed: int = 42, whole: bool = False) -> DataFrame:
     """The mix itself: rows of docs (all columns), each as often as it is taken; a row taken in part comes with
-    its first words, joined by one space, and a row that is not taken is absent. Documents without words stay once."""
+    its first words, joined by one space, and a row that is not taken is absent. Documents without words stay once.
+    whole: no row is cut; the border document of a source comes whole or not at all, whichever is nearer to the target."""
     columns = docs.columns
     # Other columns travel under names that clash with none of the plan's.
     aside = {c: f"_c{k}" for k, c in enumerate(columns) if c not in ("doc_id", "source", "text")}
     renamed = docs.select("doc_id", "source", "text", *[F.col(c).alias(n) for c, n in aside.items()])
     mixed = plan(renamed, epochs, seed, keep=("text", *aside.values()))
     size, taken = F.col("size"), F.col("taken")
+    if whole:
+        # At half of its words it stays: the target is as near with it as without it.
+        taken = (F.floor((2 * taken + size) / (2 * F.greatest(size, F.lit(1)))) * size).cast("long")
     parts = F.when(size == 0, F.array(size)).otherwise(F.filter(F.concat(F.array_repeat(size, F.floor(taken / F.greatest(size, F.lit(1))).cast("int")), F.array(taken % F.greatest(size, F.lit(1)))), lambda n: n > 0))
     out = mixed.withColumn("_n", F.explode(parts))
     out = out.withColumn("text", F.when(F.col("_n") < size, first_words(F.col("text"), F.col("_n").cast("int"))).otherwise(F.col("text")))
