@@ -58,6 +58,34 @@ def test_substrings(docs, empty):
     assert substrings.digest(empty).count() == 0
 
 
+def test_words_made_to_collide_are_apart(spark):
+    # Words over two letters whose polynomials agree modulo 2**64 for any odd base, and words of one changed letter.
+    def thue(n, swap):
+        return "".join("ab"[k.bit_count() % 2 ^ swap] for k in range(n))
+
+    common = " ".join(f"w{k}" for k in range(34))
+    long = "x" * 3000
+    texts = [f"{common} {thue(2048, 0)}", f"{common} {thue(2048, 1)}", f"{common} {long}y", f"{common} {long}z", f"{common}  {long}z", f"{thue(1024, 0)}\n{common}", f"{thue(1024, 1)} {common}"]
+    assert [r["n_removed"] for r in substrings.digest(table(spark, texts)).orderBy("doc_id").collect()] == [0, 0, 0, 35, 35, 0, 0]
+    a, b = (substrings.Chunk([t.encode()], 35) for t in texts[:2])
+    assert a.hashes[0] == b.hashes[0] and a.digests(np.array([True]))[0] != b.digests(np.array([True]))[0]
+
+
+def test_sketch_merge_counts_blocks():
+    sketch = substrings.Sketch(10, 10)
+    gen = np.random.default_rng(3)
+    rows, total = [], np.zeros(1024, int)
+    for block in range(5):
+        counts = gen.integers(0, 3, 1024) * (gen.random(1024) < 0.3)
+        total += counts
+        cells = np.flatnonzero(counts)
+        rows.append((0, block, substrings._gaps(cells), substrings._bits(counts[cells] > 1)))
+        rows[-1] = (*rows[-1], cells)
+    answers = substrings._merge_segment(sketch)(substrings._message([r[:4] for r in rows])).to_pylist()
+    for r, a in zip(rows, answers):
+        assert a["block"] == r[1] and (substrings._unbits(a["bits"], len(r[4])) == (total[r[4]] > 1)).all()
+
+
 def test_sketch_coding():
     for cells in ([0], [5, 6, 300, 70_000], sorted(random.Random(1).sample(range(1 << 20), 5000)), [254, 255, 256, 510, 511]):
         cells = np.array(cells, np.int64)

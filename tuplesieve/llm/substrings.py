@@ -3,12 +3,14 @@
 Documents are dealt to blocks by a hash. Each block sketches its windows: for each sketch row, its sorted cells
 with a mark on those it fills more than once, coded as gaps and cut into segments. Merging a segment over all
 blocks overestimates every window's count; the merge answers each block with a bit for each of its cells. A second
-pass sends only the windows whose every cell counts twice or more, by 96-bit fingerprint, to an exact grouping,
-which answers in the same way. A window occurring twice fills each of its cells twice, so none is lost. No task
-holds more than a block or a segment, a window common to all documents is one cell of each block, and nothing but
-the total text size reaches the driver.
+pass sends only the windows whose every cell counts twice or more to an exact grouping, which answers in the same
+way. A window occurring twice fills each of its cells twice, so none is lost. No task holds more than a block or a
+segment, a window common to all documents is one cell of each block, and nothing but the total text size reaches the
+driver.
 
-Equality of windows is equality of 96-bit fingerprints of their words.
+Cells come from fast rolling hashes, whose collisions only let more windows through. The exact grouping reads the
+words themselves: windows are equal if the BLAKE2b digests of their words, joined by one space, are equal (128 bits
+of a cryptographic hash, so words can't be made to collide).
 
 Defined cases: a null text has no words; texts shorter than a window keep all words; repeated rows are documents
 of their own, so their windows repeat; an empty table gives an empty result; other columns are ignored.
@@ -25,10 +27,9 @@ from pyspark.sql import functions as F
 
 WINDOW, DEPTH = 35, 2
 CHUNK_BYTES = 1 << 21
-BYTE_BASE, WORD_BASE, AUX_BASE = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD1342543DE82EF95), np.uint64(0xA24BAED4963EE407)
+BYTE_BASE, WORD_BASE = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD1342543DE82EF95)
 ROW_FACTORS = (np.uint64(1), np.uint64(0xC2B2AE3D27D4EB4F))
-SPACE = np.zeros(256, bool)
-SPACE[[9, 10, 11, 12, 13, 32]] = True
+DIGEST = np.dtype([("high", "<u8"), ("low", "<u8")])
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -50,7 +51,7 @@ class _Powers:
         return self.up[:n], self.down[:n]
 
 
-_powers = {b: _Powers(b) for b in (BYTE_BASE, WORD_BASE, AUX_BASE)}
+_powers = {b: _Powers(b) for b in (BYTE_BASE, WORD_BASE)}
 
 
 def _sums(values: np.ndarray, base: np.uint64) -> tuple[np.ndarray, np.ndarray]:
@@ -60,39 +61,42 @@ def _sums(values: np.ndarray, base: np.uint64) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Chunk:
-    """Words and windows of some texts. words: words of each text; starts: first word of each window (over all
-    texts' words); hashes, extra: its 64- and 32-bit fingerprints."""
+    """Words and windows of some texts, whose words come joined by one space. words: words of each text; starts: first
+    word of each window (over all texts' words); hashes: its 64-bit rolling hash, equal for equal windows."""
 
     def __init__(self, texts: list[bytes], window: int):
-        data = np.frombuffer(b" ".join(texts) + b" ", np.uint8)
-        space = SPACE[data]
-        edge = np.flatnonzero(np.diff(np.concatenate([[True], space])))
-        begin, end = edge[::2], edge[1::2]
+        self.window, self.joined = window, b" ".join(texts) + b" "
+        data = np.frombuffer(self.joined, np.uint8)
+        edge = np.flatnonzero(np.diff(np.concatenate([[True], data == 32])))
+        self.begin, self.end = edge[::2].astype(np.int32), edge[1::2].astype(np.int32)
         sums, down = _sums(data.astype(np.uint64) + np.uint64(1), BYTE_BASE)
-        words = _mix((sums[end] - sums[begin]) * down[begin] + (end - begin).astype(np.uint64))
+        words = _mix((sums[self.end] - sums[self.begin]) * down[self.begin] + (self.end - self.begin).astype(np.uint64))
         bounds = np.cumsum([len(t) + 1 for t in texts])
-        owner = np.searchsorted(bounds, begin, side="right")
+        owner = np.searchsorted(bounds, self.begin, side="right")
         self.words = np.bincount(owner, minlength=len(texts))
         n = len(words) - window + 1
         if n <= 0:
-            self.starts, self.hashes, self.extra = np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros(0, np.uint32)
+            self.starts, self.hashes = np.zeros(0, np.int64), np.zeros(0, np.uint64)
             return
-        self.starts = np.flatnonzero(owner[:n] == owner[window - 1 :])
+        self.starts = np.flatnonzero(owner[:n] == owner[window - 1 :]).astype(np.int32)
+        s, d = _sums(words, WORD_BASE)
+        self.hashes = _mix((s[self.starts + window] - s[self.starts]) * d[self.starts])
 
-        def rolled(base):
-            s, d = _sums(words, base)
-            return _mix((s[self.starts + window] - s[self.starts]) * d[self.starts])
-
-        self.hashes = rolled(WORD_BASE)
-        self.extra = (rolled(AUX_BASE) >> np.uint64(32)).astype(np.uint32)
+    def digests(self, chosen: np.ndarray) -> np.ndarray:
+        """The digests of the chosen windows' words, as pairs of 64-bit numbers."""
+        starts = self.starts[chosen]
+        text, make = self.joined, hashlib.blake2b
+        spans = zip(self.begin[starts].tolist(), self.end[starts + self.window - 1].tolist())
+        return np.frombuffer(b"".join([make(text[a:b], digest_size=16).digest() for a, b in spans]), DIGEST)
 
 
 def chunks(texts: list[bytes], window: int):
-    """(texts, Chunk) in order, each of about CHUNK_BYTES."""
+    """(texts with their words, parted by ASCII white space, joined by one space; Chunk) in order, each of about
+    CHUNK_BYTES."""
     part: list[bytes] = []
     size = 0
     for t in texts:
-        part.append(t)
+        part.append(b" ".join(t.split()))
         size += len(t)
         if size >= CHUNK_BYTES:
             yield part, Chunk(part, window)
@@ -144,29 +148,28 @@ def _texts(table: pa.Table) -> list[bytes]:
     return [b"" if t is None else t for t in table.column("text").cast(pa.binary()).to_pylist()]
 
 
-def _hashes(table: pa.Table, window: int) -> tuple[np.ndarray, np.ndarray]:
-    made = [(c.hashes, c.extra) for _, c in chunks(_texts(table), window)]
-    return (np.concatenate([m[0] for m in made]), np.concatenate([m[1] for m in made])) if made else (np.zeros(0, np.uint64), np.zeros(0, np.uint32))
+MESSAGE = "part int, block int, data binary, twice binary"
 
 
-MESSAGE = "part int, block int, data binary, extra binary, twice binary"
+def _message(rows) -> pa.Table:
+    kinds = [pa.int32(), pa.int32(), pa.binary(), pa.binary()]
+    return pa.table([pa.array(list(c), k) for c, k in zip(zip(*rows) if rows else [()] * 4, kinds)], ["part", "block", "data", "twice"])
 
 
-def _message(rows) -> pa.Table:
-    kinds = [pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary()]
-    return pa.table([pa.array(list(c), k) for c, k in zip(zip(*rows) if rows else [()] * 5, kinds)], ["part", "block", "data", "extra", "twice"])
+def _joined(parts: list[np.ndarray], kind) -> np.ndarray:
+    return np.concatenate(parts) if parts else np.zeros(0, kind)
 
 
 def _sketch_block(sketch: Sketch, window: int):
     def run(table: pa.Table) -> pa.Table:
         block, rows = table.column("block")[0].as_py(), []
-        hashes, _ = _hashes(table, window)
+        hashes = _joined([c.hashes for _, c in chunks(_texts(table), window)], np.uint64)
         for row in range(DEPTH):
             cells, counts = np.unique(sketch.cells(hashes, row), return_counts=True)
             cut = sketch.cuts(cells)
             for s in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
                 part = slice(cut[s], cut[s + 1])
-                rows.append((row * sketch.segments + s, block, _gaps(cells[part] - (s << sketch.segment)), None, _bits(counts[part] > 1)))
+                rows.append((row * sketch.segments + s, block, _gaps(cells[part] - (s << sketch.segment)), _bits(counts[part] > 1)))
         return _message(rows)
 
     return run
@@ -181,15 +184,26 @@ def _answer(rows) -> pa.Table:
 
 
 def _merge_segment(sketch: Sketch):
+    """Two bits for each cell, seen and seen again: a segment of 2**28 cells takes 64 MB."""
+
     def run(table: pa.Table) -> pa.Table:
-        counts = np.zeros(1 << sketch.segment, np.uint8)
+        once, again = np.zeros((2, max(1, 1 << sketch.segment >> 3)), np.uint8)
         blocks, data, twice = (table.column(c).to_pylist() for c in ("block", "data", "twice"))
         for d, t in zip(data, twice):
             cells = _ungap(d)
-            # A block's cells are distinct; two is as good as more.
-            counts[cells] = np.minimum(counts[cells] + 1 + _unbits(t, len(cells)), 2)
+            mark = np.uint8(1) << (cells & 7).astype(np.uint8)
+            # A block's cells are sorted and distinct; those of one byte are marked together.
+            at = np.flatnonzero(np.diff(cells >> 3, prepend=-1))
+            place, new = cells[at] >> 3, np.bitwise_or.reduceat(mark, at)
+            own = np.bitwise_or.reduceat(mark * _unbits(t, len(cells)), at)
+            again[place] |= (once[place] & new) | own
+            once[place] |= new
         part = table.column("part")[0].as_py()
-        return _answer([(b, 0, part, _bits(counts[_ungap(d)] > 1)) for b, d in zip(blocks, data)])
+        out = []
+        for b, d in zip(blocks, data):
+            cells = _ungap(d)
+            out.append((b, 0, part, _bits(again[cells >> 3] >> (cells & 7).astype(np.uint8) & 1)))
+        return _answer(out)
 
     return run
 
@@ -212,20 +226,28 @@ def _estimated(sketch: Sketch, hashes: np.ndarray, answers: dict[int, bytes]) ->
     return flags
 
 
-def _candidates(hashes: np.ndarray, extra: np.ndarray):
-    """Distinct fingerprints in order, which occur twice, and each input's place among them."""
-    order = np.lexsort((extra, hashes))
-    h, x = hashes[order], extra[order]
-    new = np.concatenate([[True], (h[1:] != h[:-1]) | (x[1:] != x[:-1])]) if len(h) else np.zeros(0, bool)
-    place = np.empty(len(h), np.int64)
-    place[order] = np.cumsum(new) - 1
-    at = np.flatnonzero(new)
-    return h[at], x[at], np.diff(np.append(at, len(h))) > 1, place
+class Candidates:
+    """The windows of a block that the sketch lets through: their distinct digests in order, which of them occur twice
+    in the block, and each candidate's place among them."""
 
+    def __init__(self, made: list[Chunk], flags: np.ndarray):
+        parts, at = [], 0
+        for c in made:
+            parts.append(c.digests(flags[at : at + len(c.hashes)]))
+            at += len(c.hashes)
+        digests = _joined(parts, DIGEST)
+        order = np.lexsort((digests["low"], digests["high"]))
+        d = digests[order]
+        new = np.append(True, d[1:] != d[:-1])[: len(d)]
+        self.place = np.empty(len(d), np.int64)
+        self.place[order] = np.cumsum(new) - 1
+        first = np.flatnonzero(new)
+        self.distinct, self.twice = d[first], np.diff(np.append(first, len(d))) > 1
 
-def _hash_cuts(sketch: Sketch, h: np.ndarray) -> np.ndarray:
-    parts = np.arange(1, sketch.segments, dtype=np.uint64) << np.uint64(64 - sketch.width + sketch.segment) if sketch.segments > 1 else np.zeros(0, np.uint64)
-    return np.concatenate([[0], np.searchsorted(h, parts), [len(h)]])
+    def cuts(self, segments: int) -> np.ndarray:
+        """Where each segment's digests start: segments, a power of two, are their highest bits."""
+        shift = np.uint64(64 - segments.bit_length() + 1)
+        return np.concatenate([[0], np.searchsorted(self.distinct["high"], np.arange(1, segments, dtype=np.uint64) << shift), [len(self.distinct)]]) if segments > 1 else np.array([0, len(self.distinct)])
 
 
 def _send_candidates(sketch: Sketch, window: int):
@@ -233,26 +255,29 @@ def _send_candidates(sketch: Sketch, window: int):
         if not table.num_rows:
             return _message([])
         block, rows = table.column("block")[0].as_py(), []
-        hashes, extra = _hashes(table, window)
-        flags = _estimated(sketch, hashes, _ordered(answers, 0))
-        h, x, twice, _ = _candidates(hashes[flags], extra[flags])
-        cut = _hash_cuts(sketch, h)
+        made = [c for _, c in chunks(_texts(table), window)]
+        found = Candidates(made, _estimated(sketch, _joined([c.hashes for c in made], np.uint64), _ordered(answers, 0)))
+        cut = found.cuts(sketch.segments)
         for s in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
             part = slice(cut[s], cut[s + 1])
-            rows.append((s, block, h[part].tobytes(), x[part].tobytes(), _bits(twice[part])))
+            rows.append((s, block, found.distinct[part].tobytes(), _bits(found.twice[part])))
         return _message(rows)
 
     return run
 
 
 def _count_exactly(table: pa.Table) -> pa.Table:
-    blocks, data, extra, twice = (table.column(c).to_pylist() for c in ("block", "data", "extra", "twice"))
-    sizes = [len(d) // 8 for d in data]
-    h, x = np.frombuffer(b"".join(data), np.uint64), np.frombuffer(b"".join(extra), np.uint32)
-    own = np.concatenate([_unbits(t, n) for t, n in zip(twice, sizes)])
-    _, _, more, place = _candidates(h, x)
-    more[place[own]] = True
-    found, at, part, rows = more[place], 0, table.column("part")[0].as_py(), []
+    blocks, data, twice = (table.column(c).to_pylist() for c in ("block", "data", "twice"))
+    sizes = [len(d) // DIGEST.itemsize for d in data]
+    digests = np.frombuffer(b"".join(data), DIGEST)
+    order = np.lexsort((digests["low"], digests["high"]))
+    d = digests[order]
+    own = np.concatenate([_unbits(t, n) for t, n in zip(twice, sizes)])[order]
+    first = np.flatnonzero(np.append(True, d[1:] != d[:-1])[: len(d)])
+    size = np.diff(np.append(first, len(d)))
+    found = np.empty(len(d), bool)
+    found[order] = np.repeat((size > 1) | np.logical_or.reduceat(own, first), size)
+    part, at, rows = table.column("part")[0].as_py(), 0, []
     for b, n in zip(blocks, sizes):
         rows.append((b, 1, part, _bits(found[at : at + n])))
         at += n
@@ -271,22 +296,20 @@ def _remove(sketch: Sketch, window: int, with_text: bool):
     def run(table: pa.Table, answers: pa.Table) -> pa.Table:
         texts = _texts(table)
         made = list(chunks(texts, window))
-        hashes = np.concatenate([c.hashes for _, c in made]) if made else np.zeros(0, np.uint64)
-        extra = np.concatenate([c.extra for _, c in made]) if made else np.zeros(0, np.uint32)
-        flags = _estimated(sketch, hashes, _ordered(answers, 0))
-        h, _, _, place = _candidates(hashes[flags], extra[flags])
-        repeated = np.zeros(len(hashes), bool)
-        repeated[flags] = _read_bits(_ordered(answers, 1), 0, _hash_cuts(sketch, h))[place]
+        flags = _estimated(sketch, _joined([c.hashes for _, c in made], np.uint64), _ordered(answers, 0))
+        found = Candidates([c for _, c in made], flags)
+        repeated = np.zeros(len(flags), bool)
+        repeated[flags] = _read_bits(_ordered(answers, 1), 0, found.cuts(sketch.segments))[found.place]
         n_words, n_removed, kept, at = [], [], [], 0
         for part, c in made:
             gone = _covered(c, repeated[at : at + len(c.hashes)], window)
             at += len(c.hashes)
             end = np.cumsum(c.words)
             for text, n, b in zip(part, c.words.tolist(), end.tolist()):
-                words, drop = text.split(), gone[b - n : b]
+                drop = gone[b - n : b]
                 n_words.append(n)
                 n_removed.append(int(drop.sum()))
-                kept.append(b" ".join(words if not n_removed[-1] else [w for w, d in zip(words, drop.tolist()) if not d]))
+                kept.append(text if not n_removed[-1] else b" ".join([w for w, d in zip(text.split(b" "), drop.tolist()) if not d]))
         out = {"doc_id": table.column("doc_id"), "n_words": pa.array(n_words, pa.int64()), "n_removed": pa.array(n_removed, pa.int64())}
         if with_text:
             out["kept"] = pa.array([k.decode("utf-8") for k in kept], pa.string())
@@ -304,7 +327,8 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, with_text: bool = True
     blocks = max(1, size // min(32 << 20, max(8 << 20, size // 256)))
     # Four cells for each window to be expected at six bytes a word; fewer only let more windows through.
     width = min(44, max(16, (4 * size // 6).bit_length()))
-    sketch = Sketch(width, min(24, max(14, width - 8)))
+    # Some hundred segments; larger ones first, more of them only beyond 2**36 cells.
+    sketch = Sketch(width, min(28, max(14, width - 8)))
     dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumn("block", F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(blocks)).cast("int"))
     by_block = lambda df: df.groupBy("block")
     merged = by_block(dealt).applyInArrow(_sketch_block(sketch, window), MESSAGE).groupBy("part").applyInArrow(_merge_segment(sketch), ANSWER)
