@@ -39,20 +39,33 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
-def match_spans(text: Column, pattern: Column, keep=None) -> Column:
+def let(value: Column, body) -> Column:
+    """body(value), with value computed once however often body uses it."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def running(values: Column, merge=lambda a, b: a + b) -> Column:
+    """Inclusive running sums (or another associative merge) of an array, by doubling spans: n log n steps, where a
+    fold that appends to an array would copy it n times."""
+
+    def scan(whole: Column) -> Column:
+        spans = F.filter(F.array(*[F.lit(1 << k) for k in range(31)]), lambda d: d < F.size(whole))
+        return F.aggregate(spans, whole, lambda acc, d: F.concat(F.slice(acc, F.lit(1), d), F.zip_with(F.slice(acc, d + 1, F.size(acc) - d), F.slice(acc, F.lit(1), F.size(acc) - d), lambda x, y: merge(y, x))))
+
+    return let(values, scan)
+
+
+def spans_between(hits: Column, pieces: Column, measure=F.length) -> Column:
+    """array<struct<start,end,hit>> of matches, given with the pieces of text before, between and after them."""
+    ends = running(F.zip_with(F.slice(pieces, F.lit(1), F.size(hits)), hits, lambda gap, hit: measure(gap) + measure(hit)))
+    return F.zip_with(ends, hits, lambda end, hit: F.struct((end - measure(hit)).alias("start"), end.alias("end"), hit.alias("hit")))
+
+
+def match_spans(text: Column, pattern: str, keep=None) -> Column:
     """array<struct<start,end,hit>> of the leftmost non-overlapping matches of pattern, in code points, without Python.
 
     Java's split gives the pieces between matches, so the lengths of pieces and matches add up to offsets.
     keep(hit) may drop matches afterwards; they still take their place."""
-    hits = F.regexp_extract_all(text, pattern, F.lit(0))
-    pieces = F.transform(F.split(text, pattern, -1), lambda p: F.length(p))
-    joined = F.zip_with(F.slice(pieces, 1, F.size(hits)), hits, lambda gap, hit: F.struct(gap.alias("gap"), hit.alias("hit")))
-    zero = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,hit:string>>").alias("out"))
-
-    def step(acc: Column, x: Column) -> Column:
-        start = acc["at"] + x["gap"]
-        end = start + F.length(x["hit"])
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(F.struct(start.alias("start"), end.alias("end"), x["hit"].alias("hit")))).alias("out"))
-
-    spans = F.aggregate(joined, zero, step, lambda acc: acc["out"])
-    return F.filter(spans, lambda s: keep(s["hit"])) if keep else spans
+    none = F.array().cast("array<struct<start:int,end:int,hit:string>>")
+    found = let(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), lambda hits: F.when(F.size(hits) > 0, spans_between(hits, F.split(text, pattern, -1))).otherwise(none))
+    return F.filter(found, lambda s: keep(s["hit"])) if keep else found

@@ -11,94 +11,30 @@ rows are scanned alike, one result each; an empty table gives an empty result; o
 from __future__ import annotations
 
 import json
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tuplesieve.llm.common import LOWER, UPPER, match_spans
+from tuplesieve.llm.common import LOWER, UPPER, let, running, spans_between
+from tuplesieve.llm.license_rules import GATES, PRIORITIES, RULES
 
 #: Words of the contract before lowering: digits, letters and everything beyond ASCII.
 RAW_WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 BASE_PHRASES = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
-LICENSE = "licen[cs]e"
-
-#: Label, keywords of which one must occur (or "spdx"), expression of the name in plain words, SPDX words, versions.
-FAMILIES = [
-    ("gpl", "gpl|general public", f"gnu general public {LICENSE}|gnu gpl|gpl", "gpl", ("1 0", "2 0", "3 0")),
-    ("lgpl", "lgpl|general public", f"gnu (?:lesser|library) general public {LICENSE}|gnu lgpl|lgpl", "lgpl", ("2 0", "2 1", "3 0")),
-    ("agpl", "agpl|affero", f"gnu affero general public {LICENSE}|affero gpl|agpl", "agpl", ("1 0", "3 0")),
-    ("gfdl", "gfdl|documentation", f"gnu free documentation {LICENSE}|gfdl", "gfdl", ("1 1", "1 2", "1 3")),
-    ("apache", "apache", f"apache(?: software)? {LICENSE}", "apache", ("1 0", "1 1", "2 0")),
-    ("mit", "mit|expat", f"(?:the )?mit(?: x11)? {LICENSE}|expat {LICENSE}", "mit", ()),
-    ("mit-0", "attribution", f"mit no attribution {LICENSE}|mit no attribution", "mit 0", ()),
-    ("bsd", "bsd", f"bsd(?: style)? {LICENSE}", "bsd", ()),
-    ("bsd-2-clause", "bsd", f"(?:bsd 2 clause|simplified bsd|freebsd)(?: {LICENSE})?", "bsd 2 clause", ()),
-    ("bsd-3-clause", "bsd", f"(?:bsd 3 clause|new bsd|modified bsd|revised bsd)(?: {LICENSE})?", "bsd 3 clause", ()),
-    ("bsd-4-clause", "bsd", f"(?:bsd 4 clause|original bsd)(?: {LICENSE})?", "bsd 4 clause", ()),
-    ("isc", "isc", f"isc {LICENSE}", "isc", ()),
-    ("mpl", "mpl|mozilla", f"mozilla public {LICENSE}|mpl", "mpl", ("1 0", "1 1", "2 0")),
-    ("epl", "epl|eclipse", f"eclipse public {LICENSE}|epl", "epl", ("1 0", "2 0")),
-    ("edl", "eclipse", f"eclipse distribution {LICENSE}", "edl", ("1 0",)),
-    ("cddl", "cddl|common development", f"common development and distribution {LICENSE}|cddl", "cddl", ("1 0", "1 1")),
-    ("cpl", "common public", f"common public {LICENSE}", "cpl", ("1 0",)),
-    ("eupl", "eupl|european union", f"european union public {LICENSE}|eupl", "eupl", ("1 1", "1 2")),
-    ("artistic", "artistic", f"artistic {LICENSE}", "artistic", ("1 0", "2 0")),
-    ("boost", "boost", f"boost software {LICENSE}", "bsl", ("1 0",)),
-    ("zlib", "zlib", f"zlib(?: libpng)? {LICENSE}", "zlib", ()),
-    ("libpng", "libpng", f"(?:libpng|png reference library) {LICENSE}", "libpng", ("2 0",)),
-    ("unlicense", "unlicense", "(?:the )?unlicense", "unlicense", ()),
-    ("wtfpl", "wtfpl|what the", "do what the (?:fuck|f) you want to public licen[cs]e|wtfpl", "wtfpl", ("2 0",)),
-    ("postgresql", "postgresql", f"postgresql {LICENSE}", "postgresql", ()),
-    ("psf", "psf|python", f"python software foundation {LICENSE}|psf {LICENSE}", "psf", ("2 0",)),
-    ("php", "php", f"php {LICENSE}", "php", ("3 0", "3 01")),
-    ("ruby", "ruby", f"ruby {LICENSE}", "ruby", ()),
-    ("openssl", "openssl", f"openssl {LICENSE}", "openssl", ()),
-    ("curl", "curl", f"curl {LICENSE}", "curl", ()),
-    ("ofl", "ofl|open font", f"(?:sil )?open font {LICENSE}|ofl", "ofl", ("1 0", "1 1")),
-    ("ms-pl", "microsoft public", f"microsoft public {LICENSE}", "ms pl", ()),
-    ("ms-rl", "microsoft reciprocal", f"microsoft reciprocal {LICENSE}", "ms rl", ()),
-    ("ncsa", "ncsa|illinois", f"university of illinois(?: ncsa)? open source {LICENSE}|ncsa {LICENSE}", "ncsa", ()),
-    ("afl", "academic free", f"academic free {LICENSE}", "afl", ("2 1", "3 0")),
-    ("osl", "open software", f"open software {LICENSE}", "osl", ("2 1", "3 0")),
-    ("odbl", "odbl|database", f"open(?: data commons)?(?: open)? database {LICENSE}|odbl", "odbl", ("1 0",)),
-    ("cc0", "cc0|cc zero|commons", "cc0|cc zero|creative commons zero", "cc0", ("1 0",)),
-    ("cc-by", "cc by|commons", f"cc by|creative commons attribution(?: {LICENSE})?", "cc by", ("2 0", "3 0", "4 0")),
-    ("cc-by-sa", "cc by|commons", f"cc by sa|creative commons attribution share ?alike(?: {LICENSE})?", "cc by sa", ("2 0", "3 0", "4 0")),
-    ("cc-by-nc", "cc by|commons", f"cc by nc|creative commons attribution non ?commercial(?: {LICENSE})?", "cc by nc", ("2 0", "3 0", "4 0")),
-    ("cc-by-nd", "cc by|commons", f"cc by nd|creative commons attribution no ?deriv(?:ative)?s(?: {LICENSE})?", "cc by nd", ("2 0", "3 0", "4 0")),
-    ("cc-by-nc-sa", "cc by|commons", "cc by nc sa|creative commons attribution non ?commercial share ?alike", "cc by nc sa", ("3 0", "4 0")),
-    ("cc-by-nc-nd", "cc by|commons", "cc by nc nd|creative commons attribution non ?commercial no ?deriv(?:ative)?s", "cc by nc nd", ("3 0", "4 0")),
-    ("proprietary", "rights reserved", "all rights reserved", "proprietary", ()),
-    ("public-domain", "public domain", "(?:released into|dedicated to|in) the public domain", "public domain", ()),
-]
-
-#: What stands around a name: expression with {n} for the name, priority, confidence. {v} asks for versions.
-FRAMES = [
-    ("spdx license identifier {s}(?: only| or later)?", 50, 1.0),
-    ("(?:licensed|released|distributed|published|available|provided|redistributed) under (?:the )?(?:terms (?:and conditions )?of (?:the )?)?{n}", 40, 0.95),
-    ("(?:governed by|subject to|under the terms of) (?:the )?{n}", 35, 0.9),
-    ("(?:see|read|received|copy of|included in) (?:the )?{n}", 30, 0.8),
-    ("{n} (?:as published by|for more details|for the specific language)", 30, 0.85),
-    ("{n}", 10, 0.6),
-]
-VERSIONED = ("{n}(?: version| v| ver)?(?: {v}| v{v})(?: only| or later| or any later version)?", 45, 0.9)
-GATE = "(?i)licen|rights|creative|domain|attribution|spdx|(?<![a-z0-9])(?:[al]?gpl|gfdl|mpl|epl|cddl|eupl|wtfpl|ofl|odbl|cc|freebsd|bsd)"
+#: The raw text of "cc by" (any punctuation between), which no part of one word shows.
+CC = "(?i)(?<![a-z0-9])cc[\\x00-\\x2F\\x3A-\\x40\\x5B-\\x60\\x7B-\\x7F]"
 
 
 def rules() -> list[tuple[int, str, str, str, int, float]]:
-    """(order, label, keyword, expression, priority, confidence), built as families times frames, in order."""
-    out = []
-    for label, keyword, name, spdx, versions in FAMILIES:
-        for version in versions:
-            major, minor = version.split()
-            v = major if minor == "0" else version
-            frame, priority, confidence = VERSIONED
-            # A whole version may be written with or without its zero.
-            v = f"{v}(?: 0)?" if minor == "0" else v
-            out.append((f"{label}-{version.replace(' ', '.')}", keyword, frame.format(n=f"(?:{name})", v=v), priority, confidence))
-        for frame, priority, confidence in FRAMES:
-            out.append((label, keyword, frame.format(n=f"(?:{name})", s=spdx), priority, confidence))
-    return [(k, label, keyword, f"(?<![^ ])(?:{e})(?![^ ])", p, c) for k, (label, keyword, e, p, c) in enumerate(out)]
+    """(order, label, keyword, expression over whole words, priority, confidence)."""
+    return [(k, label, keyword, f"(?<![^ ])(?:{e})(?![^ ])", p, c) for k, (label, keyword, p, c, e) in enumerate(RULES)]
+
+
+def gate(text: Column) -> Column:
+    """Whether any rule or base phrase can match. Lowering by Unicode maps A-Z as the contract does, and more."""
+    low = F.lower(text)
+    return reduce(lambda x, y: x | y, [F.contains(low, F.lit(g)) for g in GATES]) | text.rlike(CC)
 
 
 def words_of(text: Column) -> Column:
@@ -106,49 +42,55 @@ def words_of(text: Column) -> Column:
     return F.array_join(F.regexp_extract_all(F.translate(text, UPPER, LOWER), F.lit(RAW_WORD), F.lit(0)), " ")
 
 
-def in_words(plain: Column, spans: Column) -> Column:
-    """Spans of code points in space-joined words as spans of words (end exclusive)."""
-    blanks = lambda part: F.length(part) - F.length(F.replace(part, F.lit(" "), F.lit("")))
+def blanks(part: Column) -> Column:
+    return F.length(part) - F.length(F.replace(part, F.lit(" "), F.lit("")))
 
-    def one(s: Column) -> Column:
-        start = blanks(F.substring(plain, F.lit(1), s["start"]))
-        return F.struct(start.alias("start"), (start + blanks(s["hit"]) + 1).alias("end"))
 
-    return F.transform(spans, one)
+def in_words(spans: Column) -> Column:
+    """Spans measured in blanks, as spans of words (end exclusive)."""
+    return F.transform(spans, lambda s: F.struct(s["start"].alias("start"), (s["end"] + 1).alias("end")))
 
 
 def detections(plain: Column) -> Column:
-    """array<struct<start,end,rank,label,confidence>> of all rules, in words, before suppression."""
-    schema = "array<struct<k:int,label:string,words:array<string>,e:string,p:int,c:double>>"
-    table = F.from_json(F.lit(json.dumps([{"k": k, "label": label, "words": [*word.split("|"), "spdx"], "e": e, "p": p, "c": c} for k, label, word, e, p, c in rules()])), schema)
-    live = F.filter(table, lambda r: F.exists(r["words"], lambda w: F.contains(plain, w)) & F.regexp_like(plain, r["e"]))
+    """array<struct<start,before,above,k>> of all rules before suppression, sorted: start, minus end, minus priority,
+    rule. Every pattern is a literal, so it is compiled once, and a rule is tried only if its keyword is there."""
+    by_keyword: dict[str, list[Column]] = {}
+    for k, _, keyword, e, p, _ in rules():
+        seen = F.struct(F.lit(k).alias("k"), F.lit(-p).alias("above"), F.regexp_extract_all(plain, F.lit(e), F.lit(0)).alias("hits"), F.split(plain, e, -1).alias("pieces"))
+        by_keyword.setdefault(keyword, []).append(F.when(F.regexp_like(plain, F.lit(e)), seen))
+    tried = F.array(*[F.when(F.contains(plain, F.lit(word)), F.array(*found)) for word, found in by_keyword.items()])
+    live = F.filter(F.flatten(F.filter(tried, lambda x: x.isNotNull())), lambda x: x.isNotNull())
 
     def found(r: Column) -> Column:
-        return F.transform(
-            in_words(plain, match_spans(plain, r["e"])),
-            lambda s: F.struct(s["start"].alias("start"), s["end"].alias("end"), r["p"].alias("p"), (s["end"] - s["start"]).alias("n"), (-r["k"]).alias("k"), r["label"].alias("label"), r["c"].alias("c")),
-        )
+        spans = in_words(spans_between(r["hits"], r["pieces"], blanks))
+        return F.transform(spans, lambda s: F.struct(s["start"].alias("start"), (-s["end"]).alias("before"), r["above"].alias("above"), r["k"].alias("k")))
 
     return F.array_sort(F.flatten(F.transform(live, found)))
 
 
-def unsuppressed(found: Column, longest: int = 40) -> Column:
-    """Drops each detection that one of higher rank covers. Sorted by start, a cover of at most `longest`
-    words starts at most so many words before, which bounds what each detection is compared with."""
-    higher = lambda x, y: (y["p"] > x["p"]) | ((y["p"] == x["p"]) & ((y["n"] > x["n"]) | ((y["n"] == x["n"]) & (y["k"] > x["k"]))))
-    around = 12 * longest
+def unsuppressed(found: Column) -> Column:
+    """Drops each detection that one of higher rank covers: more priority, then more words, then the earlier rule.
+
+    In the sorted order all covers of higher rank come before, and of one priority each cover has a higher rank. So a
+    detection stays if, of those before it with its priority or a higher one, none ends where it ends or later: an
+    exact sweep with one running maximum for each priority."""
+    n = F.size(found)
 
-    def kept(x: Column, i: Column) -> Column:
-        near = F.slice(found, F.greatest(i + 1 - around, F.lit(1)), F.lit(2 * around))
-        return ~F.exists(near, lambda y: (y["start"] <= x["start"]) & (y["end"] >= x["end"]) & higher(x, y))
+    def latest(level: int) -> Column:
+        ends = running(F.transform(found, lambda x: F.when(x["above"] <= -level, -x["before"]).otherwise(-1)), F.greatest)
+        return F.concat(F.array(F.lit(-1)), F.slice(ends, F.lit(1), n - 1))
 
-    return F.filter(found, kept)
+    def sweep(levels: Column) -> Column:
+        return F.filter(found, lambda x, i: F.element_at(F.element_at(levels, -x["above"]), i + 1) < -x["before"])
+
+    return F.when(n > 1, let(F.array(*[latest(p) for p in PRIORITIES]), sweep)).otherwise(found)
 
 
 def places(plain: Column, phrase: str, label: str) -> Column:
     """array<struct<start,label>>: where the phrase's words stand consecutively."""
-    found = in_words(plain, match_spans(plain, F.lit(f"(?<![^ ]){phrase}(?![^ ])")))
-    return F.transform(found, lambda s: F.struct(s["start"].alias("start"), F.lit(label).alias("label")))
+    e = f"(?<![^ ]){phrase}(?![^ ])"
+    found = let(F.regexp_extract_all(plain, F.lit(e), F.lit(0)), lambda hits: F.when(F.size(hits) > 0, spans_between(hits, F.split(plain, e, -1), blanks)))
+    return F.coalesce(F.transform(found, lambda s: F.struct(s["start"].alias("start"), F.lit(label).alias("label"))), F.array().cast("array<struct<start:int,label:string>>"))
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -157,14 +99,19 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     base: array<struct<start,label>>; detections: array<struct<start,end,label,confidence>> after suppression.
     The score is the largest confidence."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    gate = text.rlike(GATE)
-    first = docs.select(F.col(id_col), F.regexp_count(text, F.lit(RAW_WORD)).cast("long").alias("n_words"), F.when(gate, words_of(text)).otherwise(F.lit("")).alias("_plain"))
+    first = docs.select(F.col(id_col), F.regexp_count(text, F.lit(RAW_WORD)).cast("long").alias("n_words"), F.when(gate(text), words_of(text)).otherwise(F.lit("")).alias("_plain"))
     plain = F.col("_plain")
     base = F.flatten(F.array(*[places(plain, phrase, label) for phrase, label in BASE_PHRASES.items()]))
+    none = F.array().cast("array<struct<start:int,end:int,label:string,confidence:double>>")
+    table = F.from_json(F.lit(json.dumps([{"label": r[1], "c": r[5]} for r in rules()])), "array<struct<label:string,c:double>>")
+
+    def named(d: Column) -> Column:
+        rule = F.element_at(table, d["k"] + 1)
+        return F.struct(d["start"].alias("start"), (-d["before"]).alias("end"), rule["label"].alias("label"), rule["c"].alias("confidence"))
+
+    kept = F.transform(let(detections(plain), unsuppressed), named)
     nothing = plain == ""
-    second = first.select(id_col, "n_words", F.when(~nothing, base).otherwise(F.array().cast("array<struct<start:int,label:string>>")).alias("base"), F.when(~nothing, detections(plain)).alias("_all"))
-    kept = F.transform(unsuppressed(F.col("_all")), lambda d: F.struct(d["start"].alias("start"), d["end"].alias("end"), d["label"].alias("label"), d["c"].alias("confidence")))
-    out = second.select(id_col, "n_words", "base", F.coalesce(kept, F.array().cast("array<struct<start:int,end:int,label:string,confidence:double>>")).alias("detections"))
+    out = first.select(id_col, "n_words", F.when(~nothing, base).otherwise(F.array().cast("array<struct<start:int,label:string>>")).alias("base"), F.when(~nothing, kept).otherwise(none).alias("detections"))
     return out.withColumn("score", F.coalesce(F.array_max(F.transform("detections", lambda d: d["confidence"])), F.lit(0.0)))
 
 

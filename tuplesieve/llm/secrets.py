@@ -72,11 +72,11 @@ def spans(text: Column, table: list[float], shortest: int = 20, threshold: float
     long_run = text.rlike(run)
     value = lambda hit: F.length(F.regexp_extract(hit, ASSIGN, 1)) >= 8
     found = (
-        F.when(text.rlike(f"(?i){KEY_WORDS}"), match_spans(text, F.lit(ASSIGN), value)).otherwise(none),
-        F.when(F.contains(text, F.lit("AKIA")), match_spans(text, F.lit(ACCESS), lambda hit: F.length(hit) >= 16)).otherwise(none),
+        F.when(text.rlike(f"(?i){KEY_WORDS}"), match_spans(text, ASSIGN, value)).otherwise(none),
+        F.when(F.contains(text, F.lit("AKIA")), match_spans(text, ACCESS, lambda hit: F.length(hit) >= 16)).otherwise(none),
         # Runs of 32 and more are whole runs, so asking for the length finds the same as dropping short runs.
-        F.when(long_run, match_spans(text, F.lit(f"{HEX[:-1]}{{32,}}"))).otherwise(none),
-        F.when(long_run, match_spans(text, F.lit(run), lambda hit: ratio(hit, table) >= threshold)).otherwise(none),
+        F.when(long_run, match_spans(text, f"{HEX[:-1]}{{32,}}")).otherwise(none),
+        F.when(long_run, match_spans(text, run, lambda hit: ratio(hit, table) >= threshold)).otherwise(none),
     )
     ranked = [F.transform(s, _with_rank(k)) for k, s in enumerate(found)]
     return F.array_sort(F.concat(*ranked))
