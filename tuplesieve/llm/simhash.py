@@ -14,6 +14,8 @@ an empty result; rows with a null doc_id get their fingerprint and take no part
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -119,46 +121,76 @@ def _compare(radius: int):
     return run
 
 
-def plan_tiles(histogram: dict[tuple[int, ...], int], rows: int, radius: int):
-    """Cells (population count vectors with their sizes) to tiles: {cell: (first tile, parts)} and the pairs of
-    tiles whose counts come within the radius. There are at most 17**4 cells, whatever the data."""
-    where, boxes, filled = {}, [], rows + 1
+@dataclass
+class Boxes:
+    """Runs of neighbouring cells: bounds of their population counts, and the tiles (first, first + parts) of each."""
+
+    low: np.ndarray
+    high: np.ndarray
+    first: np.ndarray
+    parts: np.ndarray
+
+    def near(self, box: int, radius: int) -> np.ndarray:
+        """Boxes from this one on whose counts come within the radius."""
+        gap = np.maximum(0, np.maximum(self.low[box:] - self.high[box], self.low[box] - self.high[box:])).sum(1)
+        return box + np.flatnonzero(gap <= radius)
+
+    def pairs(self, box: int, radius: int):
+        """Yields (tile, tile) arrays, the lesser box first, of the tiles to compare."""
+        own = self.first[box] + np.arange(self.parts[box])
+        for other in self.near(box, radius).tolist():
+            left, right = np.meshgrid(own, self.first[other] + np.arange(self.parts[other]), indexing="ij")
+            keep = left <= right
+            yield left[keep], right[keep]
+
+
+def plan_tiles(histogram: dict[tuple[int, ...], int], rows: int) -> tuple[dict, Boxes]:
+    """Cells (population count vectors with their sizes) to boxes of about `rows` fingerprints, or of one cell dealt to
+    several tiles: {cell: (first tile, parts)} and the boxes. There are at most 17**4 cells, whatever the data."""
+    where, boxes, filled, tiles = {}, [], rows + 1, 0
     for cell in sorted(histogram):
         n = histogram[cell]
-        if n > rows:
-            parts = -(-n // rows)
-            where[cell] = (len(boxes), parts)
-            boxes += [[cell, cell] for _ in range(parts)]
-            filled = rows + 1
-            continue
-        if filled + n > rows:
-            boxes.append([cell, cell])
-            filled = 0
-        where[cell] = (len(boxes) - 1, 1)
+        parts = -(-n // rows)
+        if parts > 1 or filled + n > rows:
+            boxes.append([cell, cell, tiles, parts])
+            tiles += parts
+            filled = rows + 1 if parts > 1 else 0
+        box = boxes[-1]
+        box[0], box[1] = tuple(map(min, box[0], cell)), tuple(map(max, box[1], cell))
+        where[cell] = (box[2], box[3])
         filled += n
-        boxes[-1] = [tuple(map(min, boxes[-1][0], cell)), tuple(map(max, boxes[-1][1], cell))]
-    low, high = (np.array([b[k] for b in boxes], np.int64).reshape(-1, SLICES) for k in (0, 1))
-    pairs = []
-    for i in range(len(boxes)):
-        gap = np.maximum(0, np.maximum(low[i:] - high[i], low[i] - high[i:])).sum(1)
-        pairs += [(i, i + int(k)) for k in np.flatnonzero(gap <= radius)]
-    return where, pairs
+    column = lambda k: np.array([b[k] for b in boxes], np.int64)
+    return where, Boxes(column(0).reshape(-1, SLICES), column(1).reshape(-1, SLICES), column(2), column(3))
+
 
+def links(distinct: DataFrame, radius: int = 4, tile_rows: int = 1 << 15, least_rows: int = 1 << 11) -> DataFrame:
+    """distinct (fp, rep), one row per fingerprint -> edges (a, b) between reps whose components are those of all links.
 
-def links(distinct: DataFrame, radius: int = 4, tile_rows: int = 1 << 15) -> DataFrame:
-    """distinct (fp, rep), one row per fingerprint -> edges (a, b) between reps whose components are those of all links."""
+    Tiles hold up to tile_rows fingerprints, fewer where there would be less than 16 of them. Which tiles meet is found
+    on the executors; the driver holds only the boxes of cells, whose number the method bounds."""
     spark = distinct.sparkSession
     counts = [F.bit_count(F.shiftrightunsigned("fp", SLICE_BITS * k).bitwiseAND(F.lit((1 << SLICE_BITS) - 1))).cast("int").alias(f"p{k}") for k in range(SLICES)]
     celled = distinct.select("fp", "rep", *counts)
     keys = [f"p{k}" for k in range(SLICES)]
     histogram = {tuple(r[k] for k in keys): r["n"] for r in celled.groupBy(*keys).agg(F.count("*").alias("n")).collect()}
-    where, pairs = plan_tiles(histogram, tile_rows, radius)
-    place = spark.createDataFrame([(*c, *w) for c, w in where.items()], ", ".join(f"{k} int" for k in keys) + ", first int, parts int")
-    partners = spark.createDataFrame([(t, p, s) for p, (i, j) in enumerate(pairs) for t, s in dict.fromkeys([(i, 0), (j, 0 if i == j else 1)])], "tile int, pair int, side int")
-    tiled = celled.join(F.broadcast(place), keys).select("fp", "rep", (F.col("first") + F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int")).alias("tile"))
-    if len(pairs) <= 1 << 20:
-        partners = F.broadcast(partners)
-    packed = tiled.groupBy("tile").applyInArrow(_pack, "tile int, fp binary, rep binary")
+    total = sum(histogram.values())
+    where, boxes = plan_tiles(histogram, min(tile_rows, max(least_rows, total // 16)))
+    tiles = int(boxes.parts.sum())
+    place = spark.createDataFrame([(*c, *map(int, w)) for c, w in where.items()], ", ".join(f"{k} int" for k in keys) + ", first long, parts long")
+
+    def meet(batches):
+        for batch in batches:
+            for box in batch.column(0).to_pylist():
+                for left, right in boxes.pairs(box, radius):
+                    pair, apart = left * tiles + right, left != right
+                    # A tile meets itself in one row.
+                    tile = np.concatenate([left, right[apart]])
+                    side = np.repeat([0, 1], [len(left), int(apart.sum())])
+                    yield pa.RecordBatch.from_arrays([pa.array(tile, pa.int64()), pa.array(np.concatenate([pair, pair[apart]]), pa.int64()), pa.array(side, pa.int32())], ["tile", "pair", "side"])
+
+    partners = spark.range(0, len(boxes.first), 1, min(max(1, len(boxes.first)), 256)).mapInArrow(meet, "tile long, pair long, side int")
+    tiled = celled.join(F.broadcast(place), keys).select("fp", "rep", (F.col("first") + F.pmod(F.xxhash64("fp"), F.col("parts"))).alias("tile"))
+    packed = tiled.groupBy("tile").applyInArrow(_pack, "tile long, fp binary, rep binary")
     return packed.join(partners, "tile").select("pair", "side", "fp", "rep").groupBy("pair").applyInArrow(_compare(radius), "a long, b long")
 
 
