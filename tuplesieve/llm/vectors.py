@@ -9,14 +9,12 @@ from pyspark.sql import functions as F
 
 
 def usable(df: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
-    """(vec_id long, v array<double>) of the vectors that take part: an id, no null or non-finite component, not
-    all zero, and the table's most frequent length (of equally frequent ones, the shortest)."""
+    """(vec_id long, v array<double>, d int) of the vectors that take part: an id, no null or non-finite component,
+    not all zero. Vectors of different lengths d have no cosine, so they are compared within their length."""
     v = F.col(vector_col).cast("array<double>")
-    rows = df.select(F.col(id_col).cast("long").alias("vec_id"), v.alias("v")).filter("vec_id is not null and size(v) > 0")
+    rows = df.select(F.col(id_col).cast("long").alias("vec_id"), v.alias("v"), F.size(v).alias("d")).filter("vec_id is not null and d > 0")
     finite = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
-    rows = rows.filter(finite & F.exists("v", lambda x: x != 0))
-    lengths = rows.groupBy(F.size("v").alias("d")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "d").limit(1).collect()
-    return rows.filter(F.size("v") == (lengths[0]["d"] if lengths else 0))
+    return rows.filter(finite & F.exists("v", lambda x: x != 0))
 
 
 def matrix(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
