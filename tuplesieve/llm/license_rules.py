@@ -9,7 +9,7 @@ from __future__ import annotations
 PRIORITIES = (1, 2, 3, 4, 5)
 
 #: Parts of words of which every match of a rule holds one, beside the two words "cc by": texts without any are not read.
-GATES = "licen gpl mpl bsd apache spdx copyright permi software warrant creative cc0 cddl wtfpl domain redistribut attribution exception invariant advertising endorse proprietary unauthorized reserved liable rail beer forgive just distributed".split()
+GATES = "licen gpl bsd apache spdx copyright permi software warrant creative cc0 cddl wtfpl domain redistribut attribution exception invariant advertising endorse proprietary unauthorized reserved liable openrail stuff forgive just distributed".split()
 
 #: The signatures.
 RULES: list[tuple[str, str, int, float, str]] = [
@@ -216,7 +216,7 @@ RULES: list[tuple[str, str, int, float, str]] = [
     ("elastic-2.0", "elastic", 4, 0.95, "licensed under the elastic license(?: 2 0)?"),
     ("commons-clause", "commons", 4, 0.95, "commons clause license condition v(?:ersion)? ?1 0"),
     ("polyform-noncommercial", "polyform", 4, 0.95, "polyform noncommercial license 1 0 0"),
-    ("openrail", "rail", 4, 0.9, "(?:bigscience |creativeml )?open ?rail(?: [a-z])?(?: license)?"),
+    ("openrail", "openrail", 4, 0.9, "(?:bigscience |creativeml )?openrail(?: [a-z])?(?: license)?"),
     ("llama-community", "llama", 4, 0.9, "llama [0-9] (?:[0-9] )?community license(?: agreement)?"),
     ("proprietary", "confidential", 4, 0.9, "confidential and proprietary (?:information )?of"),
     ("proprietary", "unauthorized", 4, 0.9, "unauthorized (?:copying|reproduction|use|distribution) of this (?:file|software|document)(?: via any medium)? is strictly prohibited"),

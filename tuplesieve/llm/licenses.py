@@ -19,11 +19,13 @@ from pyspark.sql import functions as F
 from tuplesieve.llm.common import LOWER, UPPER, let, running, spans_between
 from tuplesieve.llm.license_rules import GATES, PRIORITIES, RULES
 
-#: Words of the contract before lowering: digits, letters and everything beyond ASCII.
-RAW_WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+#: ASCII characters that part words, and the words before lowering: digits, letters and everything beyond ASCII. A class
+#: of single characters is a bit set to Java, several times as fast as one of ranges.
+PARTING = "".join(f"\\x{c:02X}" for c in range(128) if not chr(c).isalnum())
+RAW_WORD = f"[^{PARTING}]+"
 BASE_PHRASES = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
 #: The raw text of "cc by" (any punctuation between), which no part of one word shows.
-CC = "(?i)(?<![a-z0-9])cc[\\x00-\\x2F\\x3A-\\x40\\x5B-\\x60\\x7B-\\x7F]"
+CC = f"cc(?<![a-z0-9]cc)[{PARTING}]"
 
 
 def rules() -> list[tuple[int, str, str, str, int, float]]:
@@ -31,10 +33,10 @@ def rules() -> list[tuple[int, str, str, str, int, float]]:
     return [(k, label, keyword, f"(?<![^ ])(?:{e})(?![^ ])", p, c) for k, (label, keyword, p, c, e) in enumerate(RULES)]
 
 
-def gate(text: Column) -> Column:
-    """Whether any rule or base phrase can match. Lowering by Unicode maps A-Z as the contract does, and more."""
-    low = F.lower(text)
-    return reduce(lambda x, y: x | y, [F.contains(low, F.lit(g)) for g in GATES]) | text.rlike(CC)
+def gate(low: Column) -> Column:
+    """Whether any rule or base phrase can match a lowered text. Lowering by Unicode maps A-Z as the contract does, and
+    more."""
+    return reduce(lambda x, y: x | y, [F.contains(low, F.lit(g)) for g in GATES]) | (F.contains(low, F.lit("cc")) & low.rlike(CC))
 
 
 def words_of(text: Column) -> Column:
@@ -99,7 +101,8 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Dat
     base: array<struct<start,label>>; detections: array<struct<start,end,label,confidence>> after suppression.
     The score is the largest confidence."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    first = docs.select(F.col(id_col), F.regexp_count(text, F.lit(RAW_WORD)).cast("long").alias("n_words"), F.when(gate(text), words_of(text)).otherwise(F.lit("")).alias("_plain"))
+    low = docs.select(F.col(id_col), text.alias("_text"), F.lower(text).alias("_low"))
+    first = low.select(id_col, F.regexp_count("_text", F.lit(RAW_WORD)).cast("long").alias("n_words"), F.when(gate(F.col("_low")), words_of(F.col("_text"))).otherwise(F.lit("")).alias("_plain"))
     plain = F.col("_plain")
     base = F.flatten(F.array(*[places(plain, phrase, label) for phrase, label in BASE_PHRASES.items()]))
     none = F.array().cast("array<struct<start:int,end:int,label:string,confidence:double>>")
