@@ -145,13 +145,32 @@ def test_tiles_lose_no_link(spark):
     base = gen.integers(0, 1 << 63, 200, dtype=np.uint64)
     fps = np.unique(np.concatenate([base, *[base ^ (np.uint64(1) << gen.integers(0, 64, 200).astype(np.uint64)) ^ (np.uint64(1) << gen.integers(0, 64, 200).astype(np.uint64)) for _ in range(3)]])).view(np.int64)
     df = spark.createDataFrame([(int(f), i) for i, f in enumerate(fps)], "fp long, rep long")
-    got = {r["id"]: r["component_id"] for r in components(simhash.links(df, 4, tile_rows=100)).collect()}
+    got = {r["id"]: r["component_id"] for r in components(simhash.links(df, 4, tile_rows=100, least_rows=10)).collect()}
     u = fps.view(np.uint64)
     i, j = np.nonzero(np.bitwise_count(u[:, None] ^ u[None]) <= 4)
     expected = brute_components(len(u), [(a, b) for a, b in zip(i.tolist(), j.tolist()) if a < b])
     assert [got.get(k, k) for k in range(len(u))] == expected
 
 
+def test_tile_pairs_are_those_within_the_radius():
+    gen = np.random.default_rng(6)
+    histogram = {tuple(c): int(n) for c, n in zip(gen.integers(0, 17, (400, 4)).tolist(), gen.integers(1, 90, 400))}
+    for rows in (40, 1000):
+        where, boxes = simhash.plan_tiles(histogram, rows)
+        pairs = Counter((int(a), int(b)) for box in range(len(boxes.first)) for left, right in boxes.pairs(box, 4) for a, b in zip(left, right))
+        assert set(pairs.values()) == {1}
+        for (a, (first, parts)), (b, (other, more)) in itertools.combinations_with_replacement(where.items(), 2):
+            if sum(abs(x - y) for x, y in zip(a, b)) <= 4:
+                for t in range(first, first + parts):
+                    for u in range(other, other + more):
+                        assert (min(t, u), max(t, u)) in pairs
+        sizes = Counter()
+        for cell, (first, parts) in where.items():
+            assert parts == 1 or histogram[cell] > rows
+            sizes[first] += histogram[cell] / parts
+        assert max(sizes.values()) <= rows
+
+
 def test_components(spark):
     gen = random.Random(3)
     edges = [(k, k + 1) for k in range(100, 160)] + [(500, 500 + k) for k in range(1, 300)] + [(gen.randrange(1000, 1400), gen.randrange(1000, 1400)) for _ in range(200)] + [(7, 7), (9, 8), (8, 9)]
@@ -279,6 +298,33 @@ def test_bin_completion_works_on_the_whole_histogram():
         assert got == histogram and sum(n for _, n in plan) <= most
 
 
+def test_bin_completion_never_loses_to_best_fit():
+    """200 seeded histograms, among them those where a greedy fullest filling lost to best-fit decreasing."""
+    gen = np.random.default_rng(17)
+    kinds = [(200, 200, 600), (1000, 200, 600), (200, 300, 520), (1000, 340, 345), (1000, 257, 400), (60, 1, 1025), (150, 100, 1025), (400, 500, 530), (30, 300, 700), (500, 120, 190)]
+    for k in range(200):
+        n, low, high = kinds[k % len(kinds)]
+        histogram = Counter(gen.integers(low, high, n).tolist())
+        open_bins = []
+        for x in sorted(histogram.elements(), reverse=True):
+            fits = [b for b in open_bins if b[0] >= x]
+            if fits:
+                bin_ = min(fits)
+                bin_[0] -= x
+            else:
+                open_bins.append([1024 - x])
+        plan = packing.solve(histogram, nodes=6)
+        got = Counter()
+        for lengths, times in plan:
+            assert sum(lengths) <= 1024
+            for x in lengths:
+                got[x] += times
+        counts = np.zeros(1025, np.int64)
+        for x, times in histogram.items():
+            counts[x] = times
+        assert got == histogram and packing.lower_bound(counts, 1024) <= sum(times for _, times in plan) <= len(open_bins), (n, low, high)
+
+
 def test_encoder_equals_the_tokenizer():
     from tokenizers import Tokenizer
 
@@ -311,6 +357,33 @@ def test_secrets(spark, empty):
     assert secrets.digest(empty).count() == 0
 
 
+def test_markov_spans_equal_brute_force(spark):
+    model = secrets.train(secrets.default_samples(spark))
+    size = len(secrets.ALPHABET)
+
+    def mean_ratio(token):
+        codes = [secrets.ALPHABET.index(c) for c in token]
+        return sum(model[a * size + b] for a, b in zip(codes, codes[1:])) / (len(token) - 1)
+
+    gen = random.Random(16)
+    letters = secrets.ALPHABET.replace(".", "")
+    words = ["get_user_name_list", "x", "hello", "the", "international-information-index", "path/to/some/file/name/here", "é", "😀"]
+    texts = [" ".join(gen.choice(words) if gen.random() < 0.7 else "".join(gen.choice(letters) for _ in range(gen.randrange(15, 45))) for _ in range(12)) for _ in range(120)] + ["".join(gen.choice(letters) for _ in range(3000)), " ".join("".join(gen.choice(letters) for _ in range(24)) for _ in range(2000))]
+    got = {r["doc_id"]: [(f["start"], f["end"]) for f in r["found"] if f["rank"] == 3] for r in secrets.scan(table(spark, texts), model).collect()}
+    spans = 0
+    for i, t in enumerate(texts):
+        runs = [(m.start(), m.end(), mean_ratio(m.group())) for m in re.finditer(r"[A-Za-z0-9+/_=-]{20,}", t)]
+        assert got[i] == [(a, b) for a, b, r in runs if r >= 0.6]
+        spans += len(got[i])
+    assert spans > 500
+    # Held-out accuracy: a model of one half of the samples tells the other half apart.
+    samples = secrets.default_samples(spark).withColumn("half", F.pmod(F.xxhash64("token"), F.lit(2))).cache()
+    half = secrets.train(samples.filter("half = 0"))
+    rest = samples.filter("half = 1 and length(token) >= 20").select("secret", (secrets.ratio(F.col("token"), half) >= 0.6).alias("said"))
+    right = rest.groupBy("secret").agg(F.avg((F.col("said") == (F.col("secret") == 1)).cast("double")).alias("share")).collect()
+    assert all(r["share"] >= 0.9 for r in right) and len(right) == 2
+
+
 LICENSES = ["Released under the MIT License.", "GNU General Public License, version 3.", "gnu general public licence", "CC BY-NC 4.0, CC-BY 4.0", "the apache license and the Apache License, Version 2.0", "écc by mit license", "CC BY cc by", "SPDX-License-Identifier: GPL-2.0", "All rights reserved.", "MIT License " * 300, "ŉ MIT\nLicense"]
 LOW = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
@@ -331,22 +404,77 @@ def test_licenses(spark, empty):
     assert licenses.digest(empty).count() == 0
 
 
+def mandatory(parsed):
+    """Ways through a parsed expression, each with the stretches of text that any match of it holds."""
+    from re import _constants as kinds
+
+    ways = [[""]]
+    for op, value in parsed:
+        if op is kinds.LITERAL:
+            for w in ways:
+                w[-1] += chr(value)
+        elif op in (kinds.BRANCH, kinds.SUBPATTERN):
+            inner = [x for b in (value[1] if op is kinds.BRANCH else [value[3]]) for x in mandatory(b)]
+            ways = [w + x + [""] for w in ways for x in inner]
+        else:
+            ways = [[*w, ""] for w in ways]
+    return ways
+
+
 def test_license_rules():
-    made = licenses.rules()
-    assert len(made) >= 300 and all(re.compile(r[3]) for r in made)
+    from re import _parser
+
+    assert 200 <= len(licenses.RULES) < 400 and len(set(licenses.RULES)) == len(licenses.RULES)
+    for _, keyword, priority, confidence, e in licenses.RULES:
+        assert priority in licenses.PRIORITIES and 0 < confidence <= 1
+        # The keyword and a gate are in every match, so neither filter loses one.
+        for way in mandatory(_parser.parse(e)):
+            assert any(keyword in part for part in way), e
+            assert keyword == "cc by" or any(g in part for part in way for g in licenses.GATES), e
+
+
+def brute_detections(text):
+    plain = " ".join(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text.translate(LOW)))
+    found = []
+    for k, label, _, e, p, c in licenses.rules():
+        for m in re.finditer(e, plain):
+            start = plain.count(" ", 0, m.start())
+            found.append((start, start + m.group().count(" ") + 1, p, k, label, c))
+    rank = lambda d: (d[2], d[1] - d[0], -d[3])
+    return sorted((x[0], x[1], x[4]) for x in found if not any(y[0] <= x[0] and y[1] >= x[1] and rank(y) > rank(x) for y in found))
+
+
+def test_license_detections_equal_brute_force(spark):
+    gen = random.Random(12)
+    samples = ["GNU General Public License version 2 or later", "GNU Lesser General Public License, v2.1", "CC BY-NC-SA 4.0", "cc by", "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License.", "SPDX-License-Identifier: GPL-2.0-or-later", "All rights reserved.", "MIT License", "released under the MIT license", "gplv2", "BSD 3-Clause License", "public", "in the public domain", "x", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files", "license"]
+    texts = [" ".join(gen.choice(samples) for _ in range(gen.randrange(1, 14))) for _ in range(150)] + ["GPL 2 " * 2000, "", "Apache License " * 1000, LONG + " gpl"]
+    got = {r["doc_id"]: sorted((d["start"], d["end"], d["label"]) for d in r["detections"]) for r in licenses.scan(table(spark, texts)).collect()}
+    for i, t in enumerate(texts):
+        want = brute_detections(t) if len(t) < 6000 else None
+        assert want is None or got[i] == want, t
+    assert len(got[150]) == 2000 and len(got[152]) == 1000 and len(got[153]) == 1
+    assert all(d[2] == "gpl-2.0" for d in got[150])
 
 
 PERSONAL = ["mail ann.lee@mail.example.com, or x@y", "a@b.c@d.e f@@g.h", "ip 1.2.3.4.5.6.7.8 and 300.1.1.1 and 0010.0.0.255", "card 4111 1111 1111 1111 or 4111111111111112", "+1 (743) 555-3824 and +12 34", "call (521) 555-6210 now", "1" * 6000, "+" + "(" * 4000, "a" * 5000 + "@", "😀 x@y.org", "9" * 5000 + ".1.1.1"]
 
 
+def long_runs(text, characters):
+    """Whether a run of these characters is so long that the plain expressions take the square of it."""
+    return any(len(m) > 2000 for m in re.findall(f"[{characters}]+", text))
+
+
 def test_pii(spark, empty):
     field = pii.default_field()
-    texts = [*TEXTS, *PERSONAL]
+    gen = random.Random(14)
+    data = [value for _, spans in pii.labelled_table() for value in [_[a:b] for _k, a, b in spans]]
+    long = " ".join(gen.choice(data) if gen.random() < 0.02 else gen.choice(VOCABULARY) for _ in range(20_000))
+    texts = [*TEXTS, *PERSONAL, long]
     got = {r["doc_id"]: r for r in pii.digest(table(spark, texts), field).collect()}
     for i, t in enumerate(texts):
         t = t or ""
-        spans = [] if len(t) > 4500 and "@" in t else [("email", *m.span()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
-        if len(t) < 5000 or "." not in t:
+        spans = [] if long_runs(t, "A-Za-z0-9._%+-") else [("email", *m.span()) for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", t)]
+        if not long_runs(t, "0-9.") or "." not in t:
             spans += [("ip", *m.span()) for m in re.finditer(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", t) if all(int(p) <= 255 for p in m.group().split("."))]
         for m in re.finditer(r"[0-9]([\x20-]?[0-9])+", t):
             d = [int(c) for c in m.group() if c.isdigit()]
@@ -356,12 +484,48 @@ def test_pii(spark, empty):
         base = pii.joined(sorted(spans, key=lambda s: (pii.KINDS.index(s[0]), s[1])))
         assert got[i]["base_sha256"] == hashlib.sha256(base.encode()).hexdigest(), t[:60]
         assert got[i]["spans"].startswith(base)
+        assert (got[i]["n_email"], got[i]["n_ip"], got[i]["n_card"], got[i]["n_phone"]) == tuple(sum(s[0] == k for s in spans) for k in pii.KINDS)
+    assert got[len(texts) - 1]["n_email"] > 20 and got[len(texts) - 1]["spans"].count("crf_phone") > 20
     assert "crf_phone" in got[len(TEXTS) + 5]["spans"]
     clean = {r["doc_id"]: r for r in pii.redact(table(spark, texts), field).collect()}
     assert clean[len(TEXTS)]["text"] == "mail <email>, or x@y" and clean[0]["text"] is None and clean[4]["text"] == PASSAGE
     assert pii.digest(empty, field).count() == 0
 
 
+def test_model_spans_equal_decoding_each_whole_text():
+    """Spans of the field in texts that are one region each: every path of the chain is tried, the best one read off."""
+    field = pii.default_field()
+    for text in ("call (521) 5", "x@y.io", "tel +1 7", "a 10.0", "at 4111 1"):
+        tokens = pii.tokens_of(text)
+        rows = pii.features(tokens)
+        emit = field.emissions(rows)
+        best = max(itertools.product(range(len(pii.LABELS)), repeat=len(rows)), key=lambda p: field.begin[p[0]] + sum(emit[k, x] for k, x in enumerate(p)) + sum(field.move[a, b] for a, b in zip(p, p[1:]))) if len(rows) <= 5 else None
+        found = field.decode([rows])[0]
+        if best:
+            assert found.tolist() == list(best), text
+        spans, k = [], 0
+        while k < len(tokens):
+            label, end = pii.LABELS[found[k]], k + 1
+            if label[0] == "B":
+                while end < len(tokens) and pii.LABELS[found[end]] == f"I-{label[2:]}":
+                    end += 1
+                spans.append((label[2:], tokens[k][1], tokens[end - 1][2]))
+            k = end
+        assert pii.model_spans(field, [text, "", text]) == [spans, [], spans]
+
+
+def test_regions_hold_whole_tokens():
+    gen = random.Random(15)
+    texts = ["a" * 60 + " " * 38 + "7" + " " * 38 + "b" * 60, "x" * 200 + "1" + "y" * 200, "9" * 300, "é" * 50 + "5 " + "٣" * 60, ""]
+    texts += ["".join(gen.choice(["word", "Ärger", " ", ". ", "12", "@", "x" * 30, "_", "漢字", "\n"]) for _ in range(gen.randrange(60))) for _ in range(300)]
+    for text in texts:
+        whole = pii.tokens_of(text)
+        read = [t for r in pii.regions(text) for t in r]
+        assert len(set(read)) == len(read) and set(read) <= set(whole)
+        marks = [m.span() for m in pii.ACTIVE.finditer(text)]
+        assert {t for t in whole if any(t[1] < b + 40 and t[2] > a - 40 for a, b in marks)} <= set(read)
+
+
 def test_viterbi_finds_the_best_path():
     field = pii.default_field()
     rows = pii.features(pii.tokens_of("call +1 (743) 5"))
@@ -403,21 +567,77 @@ def test_toxicity(spark, empty):
     assert toxicity.digest(docs, labels.limit(0)).count() == 240
 
 
-def test_grammar_composes():
-    machine = toxicity.grammar()
-    run = lambda *s: [e for e in machine.run(s)[0] if e in toxicity.EVENTS]
-    assert run("insult") == ["insult"] and run("target", "word", "insult") == ["insult_aimed"]
-    assert run("negation", "word", "insult") == ["insult_negated"] and run("report", "target", "insult") == ["insult_reported"]
-    assert run("negation", "word", "word", "word", "insult") == ["insult"] and run("target", "threat") == ["threat_aimed"]
-    steps = [toxicity.negation(), toxicity.reported(), toxicity.aimed()]
+def brute_events(symbols):
+    """Events with marks, and the names of weights, from the definitions: no transducers."""
+    events, names = [], Counter()
+    for i, s in enumerate(symbols):
+        if s not in ("insult", "learned", "threat"):
+            continue
+        kind = "threat" if s == "threat" else "insult"
+        names["insult_learned" if s == "learned" else s] += 1
+        if kind == "insult" and i and symbols[i - 1] in ("insult", "learned"):
+            names["insult_run"] += 1
+        if kind == "insult" and i > 1 and symbols[i - 2 : i] == ["head", "link"]:
+            names["insult_phrase"] += 1
+        if kind == "threat" and "modal" in symbols[max(0, i - 3) : i]:
+            names["threat_modal"] += 1
+        cues = {"aimed": "target" in symbols[max(0, i - 4) : i] + symbols[i + 1 : i + 5], "negated": "negation" in symbols[max(0, i - 3) : i] + symbols[i + 1 : i + 3], "reported": "report" in symbols}
+        events.append("_".join((kind, *(m for m in toxicity.MARKS if cues[m]))))
+        names.update(f"{kind}_{m}" for m in cues if cues[m])
+    return events, names
+
+
+def test_grammar_equals_the_enumerated_paths():
+    forward, backward = toxicity.grammar()
+    one_by_one = [t for group in toxicity.parts() for t in group]
     gen = random.Random(8)
-    for _ in range(300):
-        symbols = [gen.choice(toxicity.ALPHABET) for _ in range(gen.randrange(9))]
-        out, weight = symbols, 0.0
-        for t in steps:
-            out, w = t.run(out)
-            weight += w
-        assert machine.run(symbols) == (out, pytest.approx(weight))
+    every = itertools.chain.from_iterable(itertools.product(toxicity.ALPHABET, repeat=n) for n in range(5))
+    longer = ([gen.choice(toxicity.ALPHABET) for _ in range(gen.randrange(5, 13))] for _ in range(4000))
+    for symbols in map(list, itertools.chain(every, longer)):
+        middle, names = forward.run(symbols)
+        out, more = backward.run(middle)
+        events = [e for e in out if e in toxicity.EVENTS]
+        assert (events, Counter(names + more)) == brute_events(symbols), symbols
+        if len(symbols) > 3:
+            path, cascade = [], symbols
+            for t in one_by_one:
+                cascade, w = t.run(cascade)
+                path += w
+            assert cascade == out and Counter(path) == Counter(names + more)
+
+
+def test_clause_weights_reach_the_score():
+    scanner, model = toxicity.Scanner(toxicity.INSULTS), toxicity.Model(toxicity.INSULTS, [], dict(toxicity.PRIOR))
+    score = lambda text: model.score([names for _, names, _, _ in scanner.clauses(text)])
+    assert score("kill you") > score("kill time") and score("idiot like you") > score("an idiot") and score("you idiot") > score("an idiot")
+    assert score("not an idiot") < score("an idiot") and score("idiot not") < score("an idiot") and score("someone said idiot") < score("an idiot")
+    assert score("i will kill you") > score("kill you") > 0.4 and score("you piece of trash") > score("you trash") and score("you idiot moron") >= 0.9
+    assert score("you idiot. you clown") > score("you idiot") and score(None) == score("plain words") < 0.02
+    # The score is the chance that any clause is toxic, each by the logistic function of its path's weight.
+    paths = [names for _, names, _, _ in scanner.clauses("you idiot. someone said clown. no trash here")]
+    quiet = np.prod([1 - 1 / (1 + np.exp(-model.clause_weight(p))) for p in paths]) * (1 - 1 / (1 + np.exp(4.0)))
+    assert len(paths) == 3 and score("you idiot. someone said clown. no trash here") == pytest.approx(1 - quiet)
+
+
+def test_arc_weights_are_learned():
+    gen = np.random.default_rng(4)
+    names = toxicity.NAMES
+    true = dict(toxicity.PRIOR) | {"insult": 3.0, "insult_negated": -4.0, "threat": -1.0, "base": -3.0, "clause": -0.5}
+    w = np.array([true[n] for n in names])
+    rows, document, toxic = [], [], []
+    for d in range(4000):
+        quiet = np.logaddexp(0, true["base"])
+        for _ in range(gen.integers(0, 3)):
+            row = np.zeros(len(names))
+            kind = gen.choice(["insult", "threat"])
+            for n in ("clause", kind, *(f"{kind}_{m}" for m in toxicity.MARKS if gen.random() < 0.4)):
+                row[names.index(n)] = 1
+            rows.append(row)
+            document.append(d)
+            quiet += np.logaddexp(0, row @ w)
+        toxic.append(float(gen.random() < 1 - np.exp(-quiet)))
+    got = toxicity.fit_weights(np.array(rows), np.array(document), np.array(toxic), np.ones(4000))
+    assert all(abs(got[n] + got["clause"] * (n in ("insult", "threat")) - true[n] - true["clause"] * (n in ("insult", "threat"))) < 0.7 for n in ("insult", "insult_negated", "threat", "threat_aimed", "base"))
 
 
 @pytest.fixture(scope="module")
@@ -449,6 +669,41 @@ def test_embeddings(vectors):
     assert embeddings.classes(vectors.limit(0)).count() == 0
 
 
+def test_vectors_link_within_their_length(spark):
+    gen = np.random.default_rng(11)
+    long, short = gen.standard_normal((40, 12)), gen.standard_normal((30, 5))
+    rows = [(k, v.tolist()) for k, v in enumerate(long)] + [(100 + k, v.tolist()) for k, v in enumerate(short)]
+    rows += [(200, (long[3] * 2).tolist()), (201, (short[4] + 1e-3).tolist()), (202, [1.0]), (203, [4.0])]
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embeddings.classes(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()}
+    unit = {k: np.array(v) / np.linalg.norm(v) for k, v in rows}
+    links = {k: [m for m in unit if m != k and len(unit[m]) == len(unit[k]) and unit[m] @ unit[k] >= 0.9] for k in unit}
+    assert all(got[k][0] == len(links[k]) for k in unit) and got[200] == (1, 3) and got[203] == (1, 202)
+
+
+def test_cells_that_never_meet_have_no_links():
+    gen = np.random.default_rng(13)
+    centres = gen.standard_normal((6, 24))
+    x = np.vstack([c + 0.08 * gen.standard_normal((50, 24)) for c in centres])
+    unit = x / np.linalg.norm(x, axis=1, keepdims=True)
+    cells = embeddings.Cells(unit[::25])
+    angles = cells.angles(x)
+    cell = angles.argmin(1)
+    sizes = np.bincount(cell, minlength=12)
+    cells.radius = np.array([angles[cell == k, k].max(initial=0) for k in range(12)])
+    cells.parts, cells.first = (sizes > 0).astype(np.int64), np.arange(12)
+    limit = float(np.arccos(0.9))
+    meet = {(int(a), int(b)) for k in range(12) for left, right in cells.pairs(k, limit) for a, b in zip(left, right)}
+    i, j = np.nonzero(unit @ unit.T >= 0.9)
+    assert {(min(a, b), max(a, b)) for a, b in zip(cell[i].tolist(), cell[j].tolist())} <= meet and len(meet) < 40
+    # No pair at the threshold is sifted out, and unlike vectors are.
+    codes, factors = embeddings.encode(x)
+    half = unit.astype("<f2")
+    left, right = embeddings.survivors(half[:150], codes[150:], factors[150:], 0.9, 5.0, False)
+    assert left[i[(i < 150) & (j >= 150)]].all() and right[j[(i < 150) & (j >= 150)] - 150].all()
+    left, right = embeddings.survivors(half, codes, factors, 0.9, 5.0, True)
+    assert (left | right)[i[i != j]].all()
+
+
 def test_estimates_are_unbiased():
     gen = np.random.default_rng(1)
     x = gen.standard_normal((400, 32))
@@ -478,11 +733,40 @@ def test_neighbours(vectors, spark):
         hits += len({v for v, _ in found.values()} & set(order))
         assert sorted(found) == [1, 2, 3, 4, 5] and all(s == pytest.approx(score[v], abs=1e-12) for v, s in found.values())
     assert hits >= 0.95 * 5 * len(got)
-    few = spark.createDataFrame([(50, [1.0, 0.0]), (51, [1.0, 0.0]), (3, [0.0, 1.0]), (2, [1.0, 0.0])], "vec_id long, embedding array<double>")
-    assert [(r["rank"], r["vec_id"]) for r in hnsw.digest(few).orderBy("rank").collect()] == [(1, 2), (2, 51), (3, 3)]
+    few = spark.createDataFrame([(50, [1.0, 0.0]), (51, [1.0, 0.0]), (3, [0.0, 1.0]), (2, [1.0, 0.0]), (100, [1.0]), (7, [-3.0]), (150, [2.0] * 9)], "vec_id long, embedding array<double>")
+    assert [(r["query_id"], r["rank"], r["vec_id"]) for r in hnsw.digest(few).orderBy("query_id", "rank").collect()] == [(50, 1, 2), (50, 2, 51), (50, 3, 3), (100, 1, 7)]
     assert hnsw.digest(vectors.limit(0)).count() == 0
 
 
+def test_ties_go_to_smaller_ids(spark):
+    gen = np.random.default_rng(3)
+    base = gen.standard_normal(16)
+    rows = [(k, (base * (0.37 + k * 0.01)).tolist()) for k in range(301)] + [(1000, (base * 1e200).tolist()), (1050, (base * 1e-200).tolist())]
+    shards = hnsw.nearest(hnsw.usable(spark.createDataFrame(rows, "vec_id long, embedding array<double>")), hnsw.usable(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).filter("vec_id % 50 = 0"), least_rows=50)
+    got = {}
+    for r in shards.orderBy("query_id", "rank").collect():
+        got.setdefault(r["query_id"], []).append(r["vec_id"])
+        assert r["score"] == pytest.approx(1.0, abs=1e-12)
+    assert sorted(got) == [0, 50, 100, 150, 200, 250, 300, 1000, 1050]
+    assert all(found == [k for k in range(6) if k != q][:5] for q, found in got.items())
+
+
+def test_search_reads_a_small_part_of_a_shard():
+    gen = np.random.default_rng(21)
+    # Points near a surface of six dimensions within forty, as embeddings are.
+    x = gen.standard_normal((12_000, 6)) @ gen.standard_normal((6, 40)) + 0.3 * gen.standard_normal((12_000, 40))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    graph = hnsw.Graph.build(x)
+    asked = x[:200].astype(np.float32)
+    graph.scored = 0
+    found, _ = graph.search(asked, 6, hnsw.SEARCH_WIDTH)
+    true = np.argsort(-(x[:200] @ x.T), axis=1)[:, :6]
+    recall = np.mean([len(set(a) & set(b)) / 6 for a, b in zip(found, true)])
+    assert recall >= 0.9 and graph.scored / len(asked) < 0.1 * len(x), (recall, graph.scored / len(asked))
+    again = hnsw.Shard.load(hnsw.Shard.of(x[:500], np.arange(500), 1).row((7,)))
+    assert [r[1] for r in again.nearest(x[:1], np.array([0]), 5, 64)] == [k for k in np.argsort(-(x[:500] @ x[0]), kind="stable") if k][:5]
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline
 

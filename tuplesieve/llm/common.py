@@ -8,8 +8,8 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: ASCII white space, the word separator of the text contracts.
-WORD = r"[^\x20\x09-\x0D]+"
+#: What ASCII white space, the word separator of the text contracts, parts; single characters are fastest in Java.
+WORD = r"[^\x20\x09\x0A\x0B\x0C\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -18,11 +18,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's shared checkpoint folder; a temporary folder where the session names none, as local ones do."""
+    """The cluster's shared checkpoint folder. Only a local session, whose driver is its single machine, gets a
+    temporary folder where none is set; elsewhere that is an error."""
     context = spark.sparkContext
     if not context.getCheckpointDir():
-        # Only local sessions have no folder set; there the driver is the single machine.
-        context.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="tuplesieve-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not context.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="tuplesieve-"))
     return context.getCheckpointDir()
 
 

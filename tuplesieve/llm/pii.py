@@ -235,15 +235,32 @@ def default_field() -> Field:
     return train(labelled_table())
 
 
+def _joined(a: str, b: str) -> bool:
+    """Whether two neighbouring characters are in one token: a run of ASCII digits or one of letters."""
+    return (a.isascii() and a.isdigit() and b.isascii() and b.isdigit()) or (a.isalnum() and not a.isdecimal() and b.isalnum() and not b.isdecimal())
+
+
 def regions(text: str, reach: int = 40) -> list[list[tuple[str, int, int]]]:
-    """Tokens of each stretch of text within `reach` characters of a digit or @ sign, widened to whole words' ends."""
+    """Tokens of each stretch of text within `reach` characters of a digit or @ sign, widened to whole tokens."""
     out: list[list[int]] = []
     for m in ACTIVE.finditer(text):
-        if out and m.start() - reach <= out[-1][1]:
-            out[-1][1] = m.end() + reach
+        a, b = max(0, m.start() - reach), min(len(text), m.end() + reach)
+        if not out or a > out[-1][1]:
+            floor = out[-1][1] if out else 0
+            while a > floor and _joined(text[a - 1], text[a]):
+                a -= 1
+            out.append([a, a])
+        if b > out[-1][1]:
+            while b < len(text) and _joined(text[b - 1], text[b]):
+                b += 1
+            out[-1][1] = b
+    merged: list[list[int]] = []
+    for a, b in out:
+        if merged and a <= merged[-1][1]:
+            merged[-1][1] = b
         else:
-            out.append([max(0, m.start() - reach), m.end() + reach])
-    return [tokens_of(text, a, min(b, len(text))) for a, b in out]
+            merged.append([a, b])
+    return [tokens_of(text, a, b) for a, b in merged]
 
 
 def model_spans(field: Field, texts: list[str]) -> list[list[tuple[str, int, int]]]:
