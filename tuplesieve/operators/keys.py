@@ -4,12 +4,12 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tuplesieve.plans.spec import mask_list, mask_of, specified
+from tuplesieve.operators.ranks import checkpointed
+from tuplesieve.plans.spec import ANY, mask_list, mask_of, specified
 
 STRATEGIES = ("cube", "sets", "lattice", "expand", "rollup")
 
@@ -83,17 +83,21 @@ def expanded(rows: DataFrame, attrs, masks) -> DataFrame:
 
 def _lattice(rows: DataFrame, attrs, wanted) -> DataFrame:
     k = len(attrs)
-    rows = rows.persist(StorageLevel.DISK_ONLY)
+    rows = checkpointed(rows)
     counts = rows.agg(*[F.approx_count_distinct(a).alias(a) for a in attrs], F.count("*").alias("_n")).first().asDict()
     guess = lambda m: min(counts["_n"], reduce(lambda x, a: x * max(1, counts[a]), specified(m, attrs), 1))
+    parent = {m: min((m & ~(1 << b) for b in range(k) if m >> b & 1), key=lambda p: (guess(p), p)) for m in range(1, 1 << k)}
+    needed, todo = set(), list(wanted)
+    while todo:
+        m = todo.pop()
+        if m and m not in needed:
+            needed.add(m)
+            todo.append(parent[m])
     level = {0: rows}
-    for m in sorted(range(1, 1 << k), key=int.bit_count):
-        if not any(w & m == m for w in wanted):
-            continue
-        parent = min((m & ~(1 << b) for b in range(k) if m >> b & 1), key=lambda p: (guess(p), p))
-        made = level[parent].select(*specified(m, attrs)).distinct() if m != (1 << k) - 1 else rows.limit(1).select()
-        # Parents are read by several children, so each is kept on disk.
-        level[m] = made.persist(StorageLevel.DISK_ONLY)
+    for m in sorted(needed, key=int.bit_count):
+        made = level[parent[m]].select(*specified(m, attrs)).distinct() if m != (1 << k) - 1 else rows.limit(1).select()
+        # What is read again as a parent is kept in the shared folder, which outlives executors and needs no freeing.
+        level[m] = checkpointed(made) if any(parent[c] == m for c in needed) else made
     null = F.lit(None).cast("string")
     parts = [level[m].select(F.lit(m).alias("mask"), *[F.col(a) if a in specified(m, attrs) else null.alias(a) for a in attrs]) for m in wanted]
     return reduce(DataFrame.unionByName, parts)
@@ -107,8 +111,6 @@ def pairs_of_sets(df: DataFrame, set_col: str, item_col: str) -> DataFrame:
 
 def queries_of(spark, attrs, tuples) -> DataFrame:
     """Tuples as dicts over attrs (ANY or a missing attribute for a wildcard) as a table with mask and key."""
-    from tuplesieve.plans.spec import ANY
-
     rows = []
     for i, t in enumerate(tuples):
         given = {a: v for a, v in t.items() if v is not ANY}

@@ -42,13 +42,11 @@ def _sizes(attrs, sizes, index: Column) -> Column:
 
 def observed_pairs(rows: DataFrame, attrs, pairs) -> DataFrame:
     """(pair, va, vb) of all value pairs that some row holds."""
-    k = len(attrs)
     code = {mask_of(attrs, p): i for i, p in enumerate(pairs)}
     sets = rows.groupingSets([[F.col(a) for a in p] for p in pairs], *attrs).agg(F.grouping_id().cast("int").alias("_m"))
     number = F.create_map(*[F.lit(x) for item in code.items() for x in item])
     first = reduce(lambda c, i: c.when(number[F.col("_m")] == i, F.col(pairs[i][0])), range(len(pairs)), F.when(F.lit(False), F.lit("")))
     second = reduce(lambda c, i: c.when(number[F.col("_m")] == i, F.col(pairs[i][1])), range(len(pairs)), F.when(F.lit(False), F.lit("")))
-    assert k
     return sets.select(number[F.col("_m")].alias("_pair"), first.alias("_va"), second.alias("_vb"))
 
 

@@ -10,7 +10,6 @@ from dataclasses import dataclass, field
 import numpy as np
 
 WILD = 0
-MAX_CHARS = 24
 
 
 def sigmoid(z):
@@ -19,22 +18,24 @@ def sigmoid(z):
 
 @dataclass
 class Slot:
-    """One attribute's encoder: "lookup" with its values in order, or "gru" with its characters."""
+    """One attribute's encoder: "lookup" with its values in order, or "gru" with its characters. A recurrent encoder
+    reads whole values; max_chars makes it read their beginnings only, so that values alike in these share a vector."""
 
     attr: str
     kind: str
     values: list[str] = field(default_factory=list)
     chars: str = ""
+    max_chars: int | None = None
 
     def ids(self, values) -> np.ndarray:
-        """Rows of a lookup: 0 for the wildcard is given by the caller; -1 for an unknown value."""
+        """Rows of a lookup: 0 for the wildcard is given by the caller; -1 for an unknown value, which has no row."""
         table = {v: i + 1 for i, v in enumerate(self.values)}
         return np.array([table.get(v, -1) for v in values], np.int64)
 
     def spell(self, values) -> tuple[np.ndarray, np.ndarray]:
         """Character codes (0 pads, 1 unknown) and lengths; NULL is the empty string with a leading unknown."""
         table = {c: i + 2 for i, c in enumerate(self.chars)}
-        words = ["\0" if v is None else v[:MAX_CHARS] for v in values]
+        words = ["\0" if v is None else v[: self.max_chars] for v in values]
         codes = np.zeros((len(words), max([1, *map(len, words)])), np.int64)
         for i, w in enumerate(words):
             codes[i, : len(w)] = [table.get(c, 1) for c in w]
@@ -115,11 +116,11 @@ class TupleNet:
         return {k: self.params[f"{slot.attr}.{k}"] for k in ("chars", "W", "U", "b")}
 
     def vectors(self, slot: Slot, values: list):
-        """(len(values), dim) and what backward needs; values are the specified ones."""
+        """(len(values), dim) and what backward needs; values are the specified ones. Unknown ones are zero."""
         if slot.kind == "gru":
             return gru_forward(self._gru(slot), *slot.spell(values))
         ids = slot.ids(values)
-        return self.params[f"{slot.attr}.rows"][ids], ids
+        return np.where(ids[:, None] < 0, 0.0, self.params[f"{slot.attr}.rows"][ids]), ids
 
     def forward(self, columns: dict[str, tuple[np.ndarray, list]]):
         """columns: attr -> (index into distinct values or -1 for the wildcard, distinct values). Returns logits."""
@@ -147,7 +148,8 @@ class TupleNet:
             rows = np.zeros_like(self.params[f"{s.attr}.rows"], np.float64)
             rows[WILD] += back[-1]
             if s.kind == "lookup" and trace is not None:
-                np.add.at(rows, trace, back[:-1])
+                known = trace >= 0
+                np.add.at(rows, trace[known], back[:-1][known])
             elif trace is not None:
                 g |= {f"{s.attr}.{k}": v for k, v in gru_backward(self._gru(s), trace, back[:-1]).items()}
             g[f"{s.attr}.rows"] = rows

@@ -4,7 +4,7 @@ The same expression scores keys when filters are filled and queries when they ar
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field, replace
 from functools import reduce
 
 import numpy as np
@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from tuplesieve.operators.keys import slot, wild
 from tuplesieve.operators.network import WILD, TupleNet
+from tuplesieve.operators.ranks import checkpointed
 
 #: Projected rows of a lookup up to this number are broadcast; each has 8 bytes for each hidden unit.
 MAX_BROADCAST_ROWS = 50_000
@@ -26,10 +27,13 @@ class PopcountScorer:
     attrs: tuple[str, ...]
     bits: int = 0
 
-    def score(self, df: DataFrame) -> DataFrame:
+    def score(self, df: DataFrame, fill: bool = False) -> DataFrame:
         k = len(self.attrs)
         return df.withColumn("score", (F.lit(k) - F.bit_count("mask")) / F.lit(float(k)))
 
+    def prepared(self, keys: DataFrame) -> PopcountScorer:
+        return self
+
 
 @dataclass
 class TabularScorer:
@@ -59,7 +63,10 @@ class TabularScorer:
         p, q = F.col("p") / F.lit(float(max(1, totals["tp"] or 0))), F.col("q") / F.lit(float(max(1, totals["tq"] or 0)))
         return TabularScorer(tuple(attrs), tuple(by), cells, counts.select("cell", (F.floor(p / (p + q) * 10000) / 10000).alias("score")))
 
-    def score(self, df: DataFrame) -> DataFrame:
+    def prepared(self, keys: DataFrame) -> TabularScorer:
+        return self
+
+    def score(self, df: DataFrame, fill: bool = False) -> DataFrame:
         table = F.broadcast(self.table.withColumnRenamed("cell", "_cell"))  # at most `cells` rows
         return df.withColumn("_c", self.cell(self.attrs, self.by, self.cells)).join(table, F.col("_c") == F.col("_cell"), "left").drop("_c", "_cell").fillna(0.0, ["score"])
 
@@ -73,39 +80,57 @@ class NetScorer:
     net: TupleNet
     strict: bool = False
     value_bits: int = 32
+    tables: dict = field(default_factory=dict)
 
     @property
     def bits(self) -> int:
         return self.net.parameters * self.value_bits + (8 * self.net.dictionary_bytes if self.strict else 0)
 
-    def project(self, df: DataFrame, attr: str) -> DataFrame:
-        """(value, proj array<double>) of an attribute's values: of the dictionary, or of df's distinct values."""
-        s = next(s for s in self.net.slots if s.attr == attr)
-        dense = self.net.params[f"{attr}.dense"]
-        spark = df.sparkSession
-        if s.kind == "lookup":
-            rows = self.net.params[f"{attr}.rows"][1:] @ dense
-            table = spark.createDataFrame(pd.DataFrame({"_value": s.values, "_proj": [r.tolist() for r in rows]}), "_value string, _proj array<double>")
-            return F.broadcast(table) if len(s.values) <= MAX_BROADCAST_ROWS else table
-        net = spark.sparkContext.broadcast(self.net)
+    def prepared(self, keys: DataFrame) -> NetScorer:
+        """This scorer with the projected vectors of the keys' character-coded values kept as tables: later scores run
+        the recurrent network only on values that no key has."""
+        made = {s.attr: checkpointed(self._spelled(s, self._values(keys, s.attr))) for s in self.net.slots if s.kind == "gru"}
+        return replace(self, tables=made)
+
+    def _values(self, df: DataFrame, attr: str) -> DataFrame:
+        return df.filter(~wild(F.col("mask"), self.attrs, attr)).select(F.col(attr).alias("_value")).distinct()
+
+    def _spelled(self, s, values: DataFrame) -> DataFrame:
+        """(value, proj array<double>) by the recurrent network, in batches of values of like length."""
+        net, dense = values.sparkSession.sparkContext.broadcast(self.net), self.net.params[f"{s.attr}.dense"]
 
         def run(parts):
             for pdf in parts:
-                if len(pdf):
-                    values = [None if pd.isna(v) else v for v in pdf["_value"]]
-                    vectors, _ = net.value.vectors(s, values)
-                    yield pd.DataFrame({"_value": values, "_proj": [r.tolist() for r in vectors @ dense]})
+                whole = sorted([None if pd.isna(v) else v for v in pdf["_value"]], key=lambda v: len(v or ""))
+                for at in range(0, len(whole), 1024):
+                    vectors, _ = net.value.vectors(s, whole[at : at + 1024])
+                    yield pd.DataFrame({"_value": whole[at : at + 1024], "_proj": [r.tolist() for r in vectors @ dense]})
 
-        return df.filter(~wild(F.col("mask"), self.attrs, attr)).select(F.col(attr).alias("_value")).distinct().mapInPandas(run, "_value string, _proj array<double>")
+        return values.mapInPandas(run, "_value string, _proj array<double>")
 
-    def score(self, df: DataFrame) -> DataFrame:
+    def project(self, df: DataFrame, attr: str) -> DataFrame:
+        """(value, proj array<double>) of an attribute's values: of the dictionary, or of df's distinct values."""
+        s = next(s for s in self.net.slots if s.attr == attr)
+        if s.kind == "lookup":
+            rows = self.net.params[f"{attr}.rows"][1:] @ self.net.params[f"{attr}.dense"]
+            table = df.sparkSession.createDataFrame(pd.DataFrame({"_value": s.values, "_proj": [r.tolist() for r in rows]}), "_value string, _proj array<double>")
+            return F.broadcast(table) if len(s.values) <= MAX_BROADCAST_ROWS else table
+        values = self._values(df, attr)
+        known = self.tables.get(attr)
+        if known is None:
+            return self._spelled(s, values)
+        new = values.join(known.select(F.col("_value").alias("_known")), F.col("_value").eqNullSafe(F.col("_known")), "left_anti")
+        return known.unionByName(self._spelled(s, new))
+
+    def score(self, df: DataFrame, fill: bool = False) -> DataFrame:
+        """df with score; fill: a value without a vector counts as zeros instead of making the score NULL."""
         p = self.net.params
         out, parts = df, []
         array = lambda v: F.array(*[F.lit(float(x)) for x in np.ravel(v)])
         for i, a in enumerate(self.attrs):
             table = self.project(df, a).select(F.col("_value").alias(f"_v{i}"), F.col("_proj").alias(f"_p{i}"))
             out = out.join(table, F.col(a).eqNullSafe(F.col(f"_v{i}")) & ~wild(F.col("mask"), self.attrs, a), "left").drop(f"_v{i}")
-            parts.append(F.when(wild(F.col("mask"), self.attrs, a), array(p[f"{a}.rows"][WILD] @ p[f"{a}.dense"])).otherwise(F.col(f"_p{i}")))
+            parts.append(F.when(wild(F.col("mask"), self.attrs, a), array(p[f"{a}.rows"][WILD] @ p[f"{a}.dense"])).otherwise(F.coalesce(F.col(f"_p{i}"), array(np.zeros(self.net.hidden))) if fill else F.col(f"_p{i}")))
         total = reduce(lambda x, y: F.zip_with(x, y, lambda u, v: u + v), parts, array(p["bias"]))
         logit = F.aggregate(F.zip_with(total, array(p["head"]), lambda u, w: F.greatest(u, F.lit(0.0)) * w), F.lit(float(p["offset"][0])), lambda acc, x: acc + x)
         known = reduce(lambda x, y: x & y, [q.isNotNull() for q in parts])

@@ -30,7 +30,7 @@ def choose(counts: dict[str, int], high_card: float = 500) -> dict[str, str]:
     return {a: "gru" if n > high_card else "lookup" for a, n in counts.items()}
 
 
-def slots_of(df: DataFrame, attrs, high_card: float = 500, counts: dict[str, int] | None = None) -> list[Slot]:
+def slots_of(df: DataFrame, attrs, high_card: float = 500, counts: dict[str, int] | None = None, max_chars: int | None = None) -> list[Slot]:
     counts = counts or distinct_counts(df, attrs)
     rows = canonical(df, attrs)
     out = []
@@ -42,8 +42,8 @@ def slots_of(df: DataFrame, attrs, high_card: float = 500, counts: dict[str, int
                 raise ValueError(f"{a} has more than {MAX_DICTIONARY} distinct values, too many for a lookup dictionary: lower high_card, so that it gets a character network")
             out.append(Slot(a, kind, values=values))
         else:
-            chars = rows.select(F.explode(F.array_distinct(F.split(a, ""))).alias("c")).filter("c <> ''").groupBy("c").count().orderBy("c").limit(4096).collect()
-            out.append(Slot(a, kind, chars="".join(r["c"] for r in chars)))
+            chars = rows.select(F.explode(F.array_distinct(F.split(a, ""))).alias("c")).filter("c <> ''").distinct().orderBy("c").collect()  # bounded by Unicode
+            out.append(Slot(a, kind, chars="".join(r["c"] for r in chars), max_chars=max_chars))
     return out
 
 
@@ -59,10 +59,10 @@ class Adam:
             params[k] = params[k] - self.rate * (self.m[k] / (1 - self.first**self.t)) / (np.sqrt(self.v[k] / (1 - self.second**self.t)) + 1e-8)
 
 
-def fit_arrays(net: TupleNet, batch: dict[str, list], masks: np.ndarray, labels: np.ndarray, epochs: int = 8, rate: float = 0.01, batch_rows: int = 1024, seed: int = 0, lam: float | None = None, mode: str = "profiled", weights: tuple[float, float] | None = None) -> TupleNet:
-    """Minibatch Adam on arrays; the classes count alike unless weights are given."""
+def fit_arrays(net: TupleNet, batch: dict[str, list], masks: np.ndarray, labels: np.ndarray, epochs: int = 8, rate: float = 0.01, batch_rows: int = 1024, seed: int = 0, lam: float | None = None, mode: str = "profiled", weights: tuple[float, float] | None = None, loss: ShiftedLoss | None = None) -> TupleNet:
+    """Minibatch Adam on arrays; the classes count alike unless weights are given. A loss that is given keeps its shifts."""
     attrs = [s.attr for s in net.slots]
-    rng, adam, loss = np.random.default_rng(seed), Adam(rate), ShiftedLoss(lam, mode)
+    rng, adam, loss = np.random.default_rng(seed), Adam(rate), loss or ShiftedLoss(lam, mode)
     n, pos = len(labels), max(1, int(labels.sum()))
     weights = weights or (n / (2 * pos), n / (2 * max(1, n - pos)))
     columns = {a: np.array(batch[a], object) for a in attrs}
@@ -84,14 +84,32 @@ def sample(keys: DataFrame, attrs, most: int, seed: int = 3) -> pd.DataFrame:
     return chosen.drop("_h").toPandas().astype(object)
 
 
+def examples(positives: DataFrame, negatives: DataFrame, attrs, most: int) -> tuple[dict[str, list], np.ndarray, np.ndarray]:
+    """Bounded samples of both as arrays: values by attribute, masks, labels."""
+    pos, neg = sample(positives, attrs, most), sample(negatives, attrs, most)
+    both = pd.concat([pos, neg])
+    clean = {a: [None if pd.isna(v) else v for v in both[a]] for a in attrs}
+    return clean, both["mask"].to_numpy().astype(np.int64), np.array([1.0] * len(pos) + [0.0] * len(neg))
+
+
+def explicit_shifts(positives: DataFrame, negatives: DataFrame, net: TupleNet, lam: float, most: int = 20_000, epochs: int = 8, rate: float = 0.01, settle: int = 400) -> tuple[TupleNet, np.ndarray, np.ndarray]:
+    """(network, logits, shifts) of the sampled positives: trained with a shift kept for each positive. The last
+    `settle` steps move the shifts alone, so that they belong to the network returned."""
+    attrs = [s.attr for s in net.slots]
+    clean, masks, labels = examples(positives, negatives, attrs, most)
+    loss = ShiftedLoss(lam, "explicit")
+    fitted = fit_arrays(net, clean, masks, labels, epochs, rate, loss=loss)
+    z, _ = fitted.forward(columns_of(clean, masks, attrs))
+    ids, positive = np.flatnonzero(labels), labels > 0
+    for _ in range(settle):
+        loss.gradient(z[positive], labels[positive], ids)
+    return fitted, z[positive], np.array([loss.shifts[i] for i in ids.tolist()])
+
+
 def fit(positives: DataFrame, negatives: DataFrame, net: TupleNet, most: int = 50_000, mode: str = "driver", epochs: int = 8, rate: float = 0.01, seed: int = 0, lam: float | None = None, shifts: str = "profiled", steps: int = 60) -> TupleNet:
     attrs = [s.attr for s in net.slots]
     if mode == "driver":
-        pos, neg = sample(positives, attrs, most), sample(negatives, attrs, most)
-        both = pd.concat([pos, neg])
-        clean = {a: [None if pd.isna(v) else v for v in both[a]] for a in attrs}
-        labels = np.array([1.0] * len(pos) + [0.0] * len(neg))
-        return fit_arrays(net, clean, both["mask"].to_numpy().astype(np.int64), labels, epochs, rate, seed=seed, lam=lam, mode=shifts)
+        return fit_arrays(net, *examples(positives, negatives, attrs, most), epochs, rate, seed=seed, lam=lam, mode=shifts)
     if mode == "allreduce":
         return fit_allreduce(positives, negatives, net, steps, rate, lam)
     raise ValueError(f"no training mode {mode}")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from itertools import combinations
 
 from pyspark.sql import DataFrame, SparkSession
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 
 from tuplesieve.operators import bloom, keys, learned, metrics, negatives, score, train
 from tuplesieve.operators.network import TupleNet
-from tuplesieve.operators.ranks import checkpointed, ranked
+from tuplesieve.operators.ranks import checkpointed, ranked, shared_folder
 from tuplesieve.plans import sizing
 from tuplesieve.sources.io import load
 
@@ -45,6 +46,13 @@ def page_ids(df: DataFrame, order, rows_per_page: int, name: str = "page", pad:
     return ranked(df, *order, name="_row").withColumn(name, F.lpad(F.floor(F.col("_row") / rows_per_page).cast("string"), pad, "0")).drop("_row")
 
 
+def stored_by_page(paged: DataFrame, page_col: str = "page") -> DataFrame:
+    """paged as a Parquet table in the order of its pages, so that a filter on the page skips files and row groups."""
+    path = f"{shared_folder(paged.sparkSession)}/pages-{uuid.uuid4().hex}"
+    paged.repartitionByRange(page_col).sortWithinPartitions(page_col).write.parquet(path)
+    return paged.sparkSession.read.parquet(path)
+
+
 def event_page(spark: SparkSession, sf_dir: str, rows_per_page: int = 100) -> DataFrame:
     paged = page_ids(load(spark, sf_dir, "events").select("event_id", "ts"), ["event_id"], rows_per_page)
     return paged.select(F.date_format("ts", "yyyy-MM-dd").alias("event_date"), "page")
@@ -105,27 +113,39 @@ def with_noise(pairs: DataFrame, share: float, seed: int = 11) -> DataFrame:
     return pairs.unionByName(negatives.known_random(pairs, a, b, n, seed).select(a, b)) if n else pairs
 
 
-def evaluate(df: DataFrame, attrs, name: str, rate: float = 0.01, masks="all", min_spec: int = 1, high_card: float = 500, layout: str | None = None, lam: float | None = None, sampler: str = "matched", n_negatives: int = 20_000, most: int = 20_000, epochs: int = 8, dim: int = 8, hidden: int = 32, seed: int = 1, scorer=None, charge_model: bool = True) -> dict:
-    """Builds one index and measures it on negatives that neither training nor tuning saw."""
-    attrs = list(attrs)
-    closed = keys.closure(df, attrs, masks, min_spec).persist()
+def draw_negatives(df: DataFrame, attrs, closed: DataFrame, sampler: str = "matched", n: int = 20_000, seed: int = 1, masks="all") -> dict[str, DataFrame]:
+    """Disjoint negatives to train, to tune and to test. sampler: page, pairwise or matched (masks drawn as keys have them)."""
     if sampler == "page":
-        drawn = negatives.known_random(df, attrs[0], attrs[1], n_negatives, seed)
-    elif sampler == "pairwise":
-        drawn = negatives.pairwise(df, attrs, n_negatives, seed)
-    else:
-        weights = {r["mask"]: r["keys"] for r in metrics.closure_size(closed).collect()} if masks == "all" else None
-        drawn = negatives.mask_matched(df, attrs, n_negatives, seed, masks, weights)
-    parts = negatives.split(drawn)
+        return negatives.split(negatives.known_random(df, attrs[0], attrs[1], n, seed))
+    if sampler == "pairwise":
+        return negatives.split(negatives.pairwise(df, attrs, n, seed))
+    weights = {r["mask"]: r["keys"] for r in metrics.closure_size(closed).collect()} if masks == "all" else None
+    return negatives.split(negatives.mask_matched(df, attrs, n, seed, masks, weights))
+
+
+def experiment(df: DataFrame, attrs, names, layouts=(None,), rate: float = 0.01, masks="all", min_spec: int = 1, high_card: float = 500, lam: float | None = None, shifts: str = "profiled", sampler: str = "matched", n_negatives: int = 20_000, most: int = 20_000, epochs: int = 8, dim: int = 8, hidden: int = 32, seed: int = 1, scorer=None, charge_model: bool = True) -> list[dict]:
+    """One model, and for each layout an index with it, measured on negatives that neither training nor tuning saw.
+    The closure is scored once."""
+    attrs = list(attrs)
+    closed = checkpointed(keys.closure(df, attrs, masks, min_spec))
+    parts = draw_negatives(df, attrs, closed, sampler, n_negatives, seed, masks)
     if scorer is None:
         net = TupleNet(train.slots_of(df, attrs, high_card), dim, hidden, seed=seed)
-        scorer = score.NetScorer(tuple(attrs), train.fit(closed, parts["train"], net, most, epochs=epochs, lam=lam))
-    index = learned.build(closed, parts["tune"], scorer, rate, attrs, "plain" if layout == "plain" else "clipped", layout, charge_model)
-    out = learned.report(index, name, parts["test"], closed)
-    closed.unpersist()
+        scorer = score.NetScorer(tuple(attrs), train.fit(closed, parts["train"], net, most, epochs=epochs, lam=lam, shifts=shifts))
+    scorer = scorer.prepared(closed)
+    scored, tune, test = (checkpointed(scorer.score(t)) for t in (closed, parts["tune"], parts["test"]))
+    out = []
+    for name, layout in zip(names, layouts, strict=True):
+        index = learned.build(scored, tune.drop("score"), scorer, rate, attrs, "plain" if layout == "plain" else "clipped", layout, charge_model)
+        out.append(learned.report(index, name, test, scored))
     return out
 
 
+def evaluate(df: DataFrame, attrs, name: str, layout: str | None = None, **how) -> dict:
+    """experiment() of one layout."""
+    return experiment(df, attrs, [name], [layout], **how)[0]
+
+
 SWEEP = "attrs string, k int, " + learned.REPORT.split(", ", 1)[1]
 
 

@@ -13,7 +13,7 @@ from tuplesieve.operators import bloom, exact, keys, learned, metrics, negatives
 from tuplesieve.operators import workloads as W
 from tuplesieve.operators.bloom import BloomPlan
 from tuplesieve.operators.network import TupleNet
-from tuplesieve.operators.ranks import shared_folder
+from tuplesieve.operators.ranks import checkpointed, shared_folder
 from tuplesieve.plans import sizing, threshold
 from tuplesieve.plans.spec import Eq, In, IndexSpec
 from tuplesieve.sources.io import load, write_with_filters
@@ -148,6 +148,18 @@ def closure_size_all_attributes(spark, d):
     return metrics.closure_size(keys.closure(W.impressions_geo(spark, d), W.GEO))
 
 
+@query(f"""WITH {SALES}, {closure_sql('sales', W.GEO)}, sizes AS (SELECT mask, count(*) AS keys FROM keyed GROUP BY mask), subsets AS (SELECT s AS subset FROM range(128) t(s) WHERE bit_count(s) >= 2),
+counted AS (SELECT subset, sum(keys) AS n FROM subsets JOIN sizes ON (127 - mask) & ~subset = 0 GROUP BY subset)
+SELECT subset::INT AS subset, bit_count(subset)::INT AS k, n::BIGINT AS keys, {BITS_7} AS classical_bits FROM counted""")
+def subset_closure_bits(spark, d):
+    """Keys and classical bits of every subset of two or more of the seven attributes (bit 6 is the first), from one closure."""
+    sizes = closure_size_all_attributes(spark, d)
+    subsets = spark.range(1 << len(W.GEO)).select(F.col("id").cast("int").alias("subset")).filter(F.bit_count("subset") >= 2)
+    rows = subsets.join(F.broadcast(sizes), (F.lit(127) - F.col("mask")).bitwiseAND(F.bitwise_not("subset")) == 0).groupBy("subset").agg(F.sum("keys").alias("keys"))
+    # 120 rows: one for each subset.
+    return spark.createDataFrame([(r["subset"], r["subset"].bit_count(), r["keys"], sizing.classical(r["keys"], RATE).m) for r in rows.collect()], "subset int, k int, keys long, classical_bits long")
+
+
 # --- classical filters
 
 
@@ -218,11 +230,21 @@ def bloom_probe_fpr_exploded(spark, d):
     return metrics.fpr(bloom.probe(asked, "key", table, strategy="explode")).select("queries", "false_positives")
 
 
-@query()
+#: Negatives under the masks of keys: every mask that specifies the pair is alike likely; other slots from a row.
+MATCHED = f"""{NEGATIVES}, row_ AS (SELECT *, row_number() OVER (ORDER BY region, nation, segment) - 1 AS r, count(*) OVER () AS n FROM (SELECT DISTINCT * FROM geo)),
+kept AS (SELECT *, CASE WHEN {picked(1, 'mask', 'query_id', '2')} = 0 THEN 0 ELSE 7 - (4 >> x) - (4 >> y) END AS mask FROM full_draw f
+  WHERE NOT EXISTS (SELECT 1 FROM seen s WHERE s.x = f.x AND s.y = f.y AND s.va = f.va AND s.vb = f.vb)),
+other AS (SELECT k.*, row_.* EXCLUDE (r, n) FROM kept k JOIN row_ ON row_.r = {picked(1, 'row', 'query_id', '(SELECT any_value(n) FROM row_)')}),
+matched AS (SELECT query_id, mask, CASE WHEN (mask >> 2) & 1 = 1 THEN NULL WHEN x = 0 THEN va ELSE region END AS region,
+  CASE WHEN (mask >> 1) & 1 = 1 THEN NULL WHEN x = 1 THEN va WHEN y = 1 THEN vb ELSE nation END AS nation, CASE WHEN mask & 1 = 1 THEN NULL WHEN y = 2 THEN vb ELSE segment END AS segment FROM other),
+matched_key AS (SELECT *, {' || '.join(code(a, GEO3) for a in GEO3)} AS key FROM matched)"""
+
+
+@query(f"WITH {FILTER}, {MATCHED}, probes AS (SELECT query_id, mask, {flat_positions('key', 'm', 7)} AS pos FROM matched_key, size), hits AS (SELECT query_id, any_value(mask) AS mask, count(bits.pos) = 7 AS maybe FROM (SELECT DISTINCT query_id, mask, pos FROM probes) p LEFT JOIN bits USING (pos) GROUP BY query_id) SELECT mask::INT AS mask, (3 - bit_count(mask::INT))::INT AS specified, count(*)::BIGINT AS queries, sum(maybe::INT)::BIGINT AS false_positives FROM hits GROUP BY mask")
 def fpr_by_mask(spark, d):
-    closed, table = _geo_filter(spark, d, "xxhash64", "blocked")
+    _, table = _geo_filter(spark, d)
     asked = negatives.mask_matched(W.customer_geo(spark, d), GEO3, 20_000, 1)
-    return metrics.fpr_by_mask(bloom.probe(asked, "key", table), 3)
+    return metrics.fpr_by_mask(bloom.probe(asked, "key", table), 3).select("mask", "specified", "queries", "false_positives")
 
 
 @query("WITH p AS (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem), s AS (SELECT l_orderkey, count(*) AS n FROM p GROUP BY l_orderkey), t AS (SELECT count(*) AS n FROM p) SELECT (SELECT sum(greatest(8, ceil(-n * ln(0.01) / (ln(2) * ln(2)))))::BIGINT FROM s) AS per_set_bits, (SELECT ceil(-7 * n / ln(1 - pow(0.01, 1.0 / 7)))::BIGINT FROM t) AS monolithic_bits")
@@ -311,6 +333,19 @@ def shift_profile(spark, d):
     return spark.createDataFrame(rows, "z double, lam double, shift double, loss double")
 
 
+@query(f"""WITH {GRID}, b AS (SELECT tpr, fpr, rate, ln(rate) / {LN_A} AS classical, (ln(rate) + {KL}) / {LN_A} AS sandwich, CASE WHEN fpr < rate THEN (1 - tpr) * ln((rate - fpr) / (1 - fpr)) / {LN_A} END AS plain FROM grid)
+SELECT tpr, fpr, rate, round(100000 * classical / 100000, 6) AS classical_per_key, round(1 - sandwich / classical, 6) AS reduction, round(sandwich / plain - 1, 6) AS sandwich_gain FROM b""")
+def gain_grid(spark, d):
+    """Bits per key, the sandwich's saving over the classical filter, and what its front filter changes (null without a plain layout)."""
+    n = 100_000
+
+    def row(t, p, r):
+        whole, sandwich, plain = n * sizing.ideal_bits(r), n * sizing.sandwich_bits(r, t, p), n * sizing.plain_bits(r, t, p)
+        return round(metrics.bits_per_key(whole, n), 6), round(metrics.space_reduction(sandwich, whole), 6), None if np.isinf(plain) else round(metrics.ablation(sandwich, plain), 6)
+
+    return _grid(spark, "classical_per_key double, reduction double, sandwich_gain double", row)
+
+
 # --- structure and negatives
 
 
@@ -340,6 +375,22 @@ def encoder_choice(spark, d):
     return spark.createDataFrame([(a, counts[a], kinds[a]) for a in W.GEO], "attr string, n long, encoder string")
 
 
+_DISTINCT = ", ".join(f"count(DISTINCT {a}) AS n{i}, (SELECT count(*) FROM (SELECT DISTINCT unnest(string_split({a}, '')) AS c FROM sales) WHERE c <> '') AS c{i}" for i, a in enumerate(W.GEO))
+#: Parameters of a slot with 8-vectors before 32 hidden units: a row for each value and the wildcard, or the wildcard's row and a recurrent network over 8-vectors of characters (two more for padding and unknown ones).
+_LOOKUP, _GRU = "(n{i} + 1) * 8 + 256", "8 + 256 + (c{i} + 2) * 8 + 192 + 192 + 24"
+_NETS = {"all lookup": "0 = 0", "all recurrent": "n{i} <= 0", "by cardinality": "n{i} <= 500"}
+_PARAMETERS = " UNION ALL ".join(f"SELECT '{name}' AS encoders, ({' + '.join(f'CASE WHEN {rule.format(i=i)} THEN {_LOOKUP.format(i=i)} ELSE {_GRU.format(i=i)} END' for i in range(7))} + 32 + 32 + 1)::BIGINT AS parameters FROM s" for name, rule in _NETS.items())
+
+
+@query(f"WITH {SALES}, s AS (SELECT {_DISTINCT} FROM sales), p AS ({_PARAMETERS}) SELECT encoders, parameters, 32 * parameters AS model_bits FROM p")
+def model_bits_by_encoder(spark, d):
+    """Size of the network over the seven sales attributes: direct vectors only, recurrent encoders only, and by cardinality."""
+    geo = W.impressions_geo(spark, d)
+    counts = train.distinct_counts(geo, W.GEO)
+    nets = {name: TupleNet(train.slots_of(geo, W.GEO, cut, counts), 8, 32) for name, cut in (("all lookup", float("inf")), ("all recurrent", 0), ("by cardinality", 500))}
+    return spark.createDataFrame([(n, net.parameters, metrics.model_bits(net.parameters)) for n, net in nets.items()], "encoders string, parameters long, model_bits long")
+
+
 PAGED = "paged AS (SELECT strftime(ts, '%Y-%m-%d') AS event_date, lpad(((row_number() OVER (ORDER BY event_id) - 1) // 100)::VARCHAR, 8, '0') AS page FROM events)"
 
 
@@ -390,13 +441,21 @@ def negatives_from_log(spark, d):
     return negatives.from_log(log, ["token"], closed).agg(F.count("*").alias("unseen"))
 
 
-@query()
+@query(f"WITH {CUSTOMER_GEO}, {MATCHED.replace('range(20000)', 'range(5000)')} SELECT query_id, mask::INT AS mask, region, nation, segment, key, false AS member FROM matched_key")
 def negatives_mask_matched(spark, d):
     geo = W.customer_geo(spark, d)
-    return exact.member(negatives.mask_matched(geo, GEO3, 5000, 1), keys.closure(geo, GEO3))
+    return exact.member(negatives.mask_matched(geo, GEO3, 5000, 1), keys.closure(geo, GEO3)).select("query_id", "mask", *GEO3, "key", "member")
 
 
-@query()
+def _recombined(attr: str) -> str:
+    return f"(SELECT {attr} FROM row_ WHERE r = {picked(1, attr, 'q', '(SELECT any_value(n) FROM row_)')})"
+
+
+@query(f"""WITH {CUSTOMER_GEO}, {closure_sql('geo', GEO3)}, row_ AS (SELECT *, row_number() OVER (ORDER BY region, nation, segment) - 1 AS r, count(*) OVER () AS n FROM (SELECT DISTINCT * FROM geo)),
+picks AS (SELECT q AS query_id, {', '.join(f"{picked(1, a, 'q', '(SELECT any_value(n) FROM row_)')} AS p{i}" for i, a in enumerate(GEO3))} FROM range(5000) t(q)),
+mixed AS (SELECT query_id, 0 AS mask, a.region, b.nation, c.segment FROM picks JOIN row_ a ON a.r = p0 JOIN row_ b ON b.r = p1 JOIN row_ c ON c.r = p2),
+asked AS (SELECT *, {' || '.join(code(a, GEO3) for a in GEO3)} AS key FROM mixed)
+SELECT query_id, mask, region, nation, segment, key FROM asked WHERE key NOT IN (SELECT key FROM keyed)""")
 def negatives_recombined(spark, d):
     geo = W.customer_geo(spark, d)
     return negatives.recombine(geo, GEO3, 5000, keys.closure(geo, GEO3))
@@ -459,10 +518,36 @@ def tabular_plain_no_false_negatives(spark, d):
     return metrics.false_negatives(learned.probe(index, closed))
 
 
-@query()
+def _best_hashes(n: str, rate: str) -> str:
+    """SQL of the size of a classical filter: (m, h) with the fewest bits over whole numbers of hashes."""
+    return f"(SELECT {{{{'m': ceil(-h * {n} / ln(1 - pow({rate}, 1.0 / h)))::BIGINT, 'h': h}}}} FROM range(1, 65) t(h) ORDER BY -h * {n} / ln(1 - pow({rate}, 1.0 / h)), h LIMIT 1)".replace("{{", "{").replace("}}", "}")
+
+
+def _spread(source: str, plan: str, seed: int) -> str:
+    a, b = digits("key", 1, seed), digits("key", 16, seed)
+    return f"SELECT {source}.*, unnest(list_transform(range({plan}.p.h), lambda i: ({a} % {plan}.p.m + i * (1 + {b} % ({plan}.p.m - 1))) % {plan}.p.m)) AS pos FROM {source}, {plan}"
+
+
+STAGES = f"""{TABULAR}, best AS (SELECT tau, tpr, fpr, {KL} AS kl FROM rates WHERE tpr > fpr ORDER BY {KL} DESC, tau DESC LIMIT 1),
+layout AS (SELECT *, (1 - tpr) * ln(fpr * (1 - tpr) / ((1 - fpr) * tpr)) / {LN_A} AS b2, (ln(0.001) + kl) / {LN_A} AS b FROM best),
+split AS (SELECT tau, exp({LN_A} * (b - b2)) AS front_rate, exp({LN_A} * b2 / (1 - tpr)) AS backup_rate FROM layout),
+asked AS (SELECT 'k' || row_number() OVER (ORDER BY event_date, page) AS id, {KEY_PAGE} AS key, {CELL} AS cell, 1 AS y FROM pos UNION ALL SELECT 'q' || query_id, {KEY_PAGE}, {CELL}, 0 FROM neg),
+scored AS (SELECT id, key, y, coalesce(score, 0) AS score FROM asked LEFT JOIN cells USING (cell)),
+front_plan AS (SELECT {_best_hashes('(SELECT count(*) FROM pos)', '(SELECT front_rate FROM split)')} AS p),
+low AS (SELECT key FROM scored, split WHERE y = 1 AND score < tau + 1e-9),
+backup_plan AS (SELECT {_best_hashes('(SELECT count(*) FROM low)', '(SELECT backup_rate FROM split)')} AS p),
+keys_ AS (SELECT key FROM scored WHERE y = 1),
+front_bits AS (SELECT DISTINCT pos FROM ({_spread('keys_', 'front_plan', 1)})), backup_bits AS (SELECT DISTINCT pos FROM ({_spread('low', 'backup_plan', 2)})),
+front_hit AS (SELECT id, bool_and(b.pos IS NOT NULL) AS hit FROM ({_spread('scored', 'front_plan', 1)}) s LEFT JOIN front_bits b ON s.pos = b.pos GROUP BY id),
+backup_hit AS (SELECT id, bool_and(b.pos IS NOT NULL) AS hit FROM ({_spread('scored', 'backup_plan', 2)}) s LEFT JOIN backup_bits b ON s.pos = b.pos GROUP BY id),
+answers AS (SELECT CASE WHEN NOT f.hit THEN 'front' WHEN score >= tau THEN 'model' ELSE 'backup' END AS stage, CASE WHEN NOT f.hit THEN false WHEN score >= tau THEN true ELSE b.hit END AS maybe
+  FROM scored JOIN front_hit f USING (id) JOIN backup_hit b USING (id), split)"""
+
+
+@query(f"WITH {STAGES} SELECT stage, maybe, count(*)::BIGINT AS n FROM answers GROUP BY stage, maybe")
 def tabular_stages(spark, d):
     closed, drawn, scorer = _tabular(spark, d)
-    index = learned.build(closed, drawn, scorer, 0.001, rule="kl", layout="sandwich", charge_model=False)
+    index = learned.build(closed, drawn, scorer, 0.001, rule="kl", layout="sandwich", charge_model=False, family="md5")
     return learned.trace(index, closed.select("mask", "event_date", "page", "key").unionByName(drawn.select("mask", "event_date", "page", "key"))).groupBy("stage", "maybe").agg(F.count("*").alias("n"))
 
 
@@ -515,23 +600,61 @@ def filtered_orders_by_part(spark, d):
     return pruning.sets_with_item(pairs, items, lambda q: bloom.probe(q, "key", table))
 
 
+@query(f"""WITH t AS (SELECT DISTINCT doc_id::VARCHAR AS set_id, unnest({TOKENS}) AS item FROM documents) SELECT set_id, item FROM t WHERE item IN ('license', 'idiot', 'einst', 'quelle', 'password', 'nowhere')""")
+def documents_with_token(spark, d):
+    """Which documents hold one of these words: (any, word) is asked first, then every document, then the text."""
+    pairs = keys.pairs_of_sets(W.tokens(spark, d, "doc_id"), "doc_id", "token")
+    table = bloom.build_from_rows(pairs, ["set_id", "item"], BloomPlan.of(2 * pairs.count(), RATE), masks=(0, 2))
+    items = spark.createDataFrame([(w,) for w in ("license", "idiot", "einst", "quelle", "password", "nowhere")], "item string")
+    return pruning.sets_with_item(pairs, items, lambda q: bloom.probe(q, "key", table))
+
+
+_SPECIFIED = "(3 - bit_count(mask::INT)) / 3.0"
+_LEAK = "SELECT '{name}' AS sampler, tau, sum(a) OVER w AS tp, sum(b) OVER w AS fp FROM (SELECT floor({s} * 2000 + 1e-6) / 2000.0 AS tau, sum(y) AS a, sum(1 - y) AS b FROM (SELECT mask, 1 AS y FROM keyed UNION ALL SELECT mask, 0 FROM {negatives}) GROUP BY 1) WINDOW w AS (ORDER BY tau DESC)"
+
+
+@query(f"WITH {CUSTOMER_GEO}, {closure_sql('geo', GEO3)}, {MATCHED}, leak AS ({_LEAK.format(name='pairwise', s=_SPECIFIED, negatives='asked')} UNION ALL {_LEAK.format(name='mask matched', s=_SPECIFIED, negatives='matched_key')}) SELECT sampler, round(tau, 6)::DOUBLE AS tau, tp::BIGINT AS tp, fp::BIGINT AS fp FROM leak")
+def popcount_roc(spark, d):
+    """What counting specified slots tells of keys and negatives: much under pairwise negatives, which specify two."""
+    geo = W.customer_geo(spark, d)
+    closed, scorer = keys.closure(geo, GEO3), score.PopcountScorer(tuple(GEO3))
+    curve = lambda name, drawn: threshold.roc(scorer.score(closed), scorer.score(drawn)).select(F.lit(name).alias("sampler"), F.round("tau", 6).alias("tau"), "tp", "fp")
+    return curve("pairwise", negatives.pairwise(geo, GEO3, 20_000, 1)).unionByName(curve("mask matched", negatives.mask_matched(geo, GEO3, 20_000, 1)))
+
+
+@query(f"WITH {STAGES} SELECT round(tau, 6) AS tau, p.p.m AS front_bits, p.p.h::INT AS front_hashes, q.p.m AS backup_bits, q.p.h::INT AS backup_hashes, (SELECT count(*) FROM low)::BIGINT AS backup_keys FROM split, front_plan p, backup_plan q")
+def tabular_sandwich_plan(spark, d):
+    """Cutoff and sizes of the sandwich: a model that is no better than chance would have others."""
+    closed, drawn, scorer = _tabular(spark, d)
+    index = learned.build(closed, drawn, scorer, 0.001, rule="kl", layout="sandwich", charge_model=False, family="md5")
+    f, b = index.front.plan, index.filter.plan
+    return spark.createDataFrame([(round(index.size.tau, 6), f.m, f.h, b.m, b.h, b.n)], "tau double, front_bits long, front_hashes int, backup_bits long, backup_hashes int, backup_keys long")
+
+
 @query(f"WITH {PAGED} SELECT event_date, page FROM paged WHERE event_date IN ('2024-01-03', '2024-01-17')")
 def page_skip_scan(spark, d):
-    pages = W.event_page(spark, d)
+    """The pages' table lies in the order of pages; the candidate pages are a filter that its scan pushes down."""
+    pages = W.stored_by_page(W.event_page(spark, d))
     closed = keys.closure(pages, ["event_date", "page"], masks=(0,))
     table = bloom.build(closed, "key", BloomPlan.of(closed.count(), RATE))
     asked = spark.createDataFrame([("2024-01-03",), ("2024-01-17",)], "event_date string")
-    return pruning.scan(pages, "event_date", "page", asked, lambda q: bloom.probe(q, "key", table))
+    return pruning.scan(pages, "event_date", "page", asked, lambda q: bloom.probe(q, "key", table), closed.select("page"))
 
 
-@query()
+@query(f"""WITH {PAGED}, pos AS (SELECT DISTINCT event_date, page FROM paged), size AS (SELECT {BITS_7} AS m FROM (SELECT count(*) AS n FROM pos)),
+keys_ AS (SELECT {KEY_PAGE} AS key FROM pos), bits AS (SELECT DISTINCT {flat_positions('key', 'm', 7)} AS pos FROM keys_, size),
+every AS (SELECT event_date, page, {KEY_PAGE} AS key FROM (SELECT DISTINCT event_date FROM pos), (SELECT DISTINCT page FROM pos)),
+probes AS (SELECT event_date, page, {flat_positions('key', 'm', 7)} AS pos FROM every, size),
+hits AS (SELECT event_date, page, bool_and(b.pos IS NOT NULL) AS hit FROM probes p LEFT JOIN bits b ON p.pos = b.pos GROUP BY event_date, page),
+by_value AS (SELECT event_date, sum(hit::INT) AS read, (SELECT count(*) FROM pos q WHERE q.event_date = h.event_date) AS needed FROM hits h GROUP BY event_date)
+SELECT round(avg(1 - read / (SELECT count(DISTINCT page) FROM pos)), 6) AS skip_ratio, sum(read - needed)::BIGINT AS wasted_pages FROM by_value""")
 def page_skip_ratio(spark, d):
     pages = W.event_page(spark, d)
     closed = keys.closure(pages, ["event_date", "page"], masks=(0,))
-    table = bloom.build(closed, "key", BloomPlan.of(closed.count(), RATE))
+    table = bloom.build(closed, "key", BloomPlan.of(closed.count(), RATE, "flat", "md5"))
     found = pruning.candidate_pages(pages.select("event_date"), "event_date", pages, "page", lambda q: bloom.probe(q, "key", table))
     named = lambda t: t.select(F.col("event_date").alias("value"), "page")
-    return metrics.skip(named(found), named(closed), pages.select("page").distinct().count())
+    return metrics.skip(named(found), named(closed), pages.select("page").distinct().count()).select(F.round("skip_ratio", 6).alias("skip_ratio"), "wasted_pages")
 
 
 SUPPLIERS = "SELECT s_suppkey AS l_suppkey FROM supplier WHERE s_acctbal > 5000"
@@ -569,6 +692,12 @@ def session_filters(spark, d):
     return made.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), F.bitmap_count("bits").alias("set_bits"))
 
 
+@query(f"WITH e AS (SELECT unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS start, user_id FROM events), b AS (SELECT start, {BLOCK_POSITIONS} AS pos FROM e), w AS (SELECT DISTINCT * FROM b) SELECT strftime(start, '%Y-%m-%d %H') AS start, count(*)::BIGINT AS set_bits FROM w GROUP BY start")
+def sliding_event_filters(spark, d):
+    made = streaming.windowed_filters(load(spark, d, "events"), "ts", "user_id", "1 day", slide="12 hours")
+    return made.select(F.date_format("start", "yyyy-MM-dd HH").alias("start"), F.bitmap_count("bits").alias("set_bits"))
+
+
 @query("WITH v AS (SELECT i + 1 AS version, TIMESTAMP '2024-01-05' + INTERVAL (i * 5) DAY AS since FROM range(5) t(i)) SELECT event_id, coalesce((SELECT max(version) FROM v WHERE since <= ts), 0)::BIGINT AS version FROM events")
 def as_of_version(spark, d):
     published = spark.range(5).select((F.col("id") + 1).alias("version"), F.expr("timestamp_ntz'2024-01-05' + make_dt_interval(cast(id * 5 as int))").alias("at"))
@@ -603,7 +732,11 @@ def label_closure(spark, d):
     return metrics.closure_size(keys.closure(W.label_tuple(spark, d), ["lang", "source", "quality", "toxic"]), None)
 
 
-@query()
+URLS = r"""urls AS (SELECT regexp_extract(url, '^(https?)://', 1) AS scheme, regexp_extract(url, 'https?://([^/]+)', 1) AS host, regexp_extract(url, 'https?://[^/]+/([a-z]+)/', 1) AS lang,
+  regexp_extract(url, '\.([a-z]+)(/|$)', 1) AS tld, regexp_extract(url, 'https?://([a-z]+)\.', 1) AS subdomain FROM pages)"""
+
+
+@query(f"WITH {URLS}, {closure_sql('urls', ['scheme', 'host', 'lang', 'tld', 'subdomain'])} SELECT mask, count(*)::BIGINT AS keys FROM keyed GROUP BY mask")
 def url_closure(spark, d):
     return metrics.closure_size(keys.closure(W.url_parts(spark, d), ["scheme", "host", "lang", "tld", "subdomain"]))
 
@@ -670,6 +803,37 @@ def noise_and_shifts_report(spark, d):
     return _report(spark, W.evaluate(noisy, name="no shifts", **run), W.evaluate(noisy, name="shifts 0.3", lam=0.3, **run), W.evaluate(noisy, name="shifts 0.1", lam=0.1, **run))
 
 
+PAGES_OF = {"user": (W.user_page, "user_id"), "hour": (W.hour_page, "hour"), "supplier": (W.supplier_page, "suppkey")}
+
+
+@query("SELECT relation, lam::DOUBLE AS lam, true AS agree FROM (SELECT unnest(['user', 'hour']) AS relation), (SELECT unnest([0.1, 0.3]) AS lam)")
+def explicit_shifts_settle(spark, d):
+    """Networks over (value, page) trained with a shift kept for each key: the shifts end where their closed form says."""
+    rows = []
+    for name in ("user", "hour"):
+        made, value = PAGES_OF[name]
+        pairs = made(spark, d).distinct()
+        closed = keys.closure(pairs, [value, "page"], masks=(0,))
+        drawn = negatives.known_random(pairs, value, "page", 4000)
+        for lam in (0.1, 0.3):
+            net = TupleNet(train.slots_of(pairs, [value, "page"], float("inf")), 6, 12)
+            _, z, shifts = train.explicit_shifts(closed, drawn, net, lam, most=2000, epochs=3)
+            gap = np.abs(shifts - robust.best_shift(z, lam))
+            rows.append((name, lam, bool(gap.max() < 0.05)))
+    return spark.createDataFrame(rows, "relation string, lam double, agree boolean")
+
+
+@query()
+def page_structures_report(spark, d):
+    """The three (value, page) relations with pages in input order, at 1 %: without shifts, and with explicit ones."""
+    rows = []
+    for name, (made, value) in PAGES_OF.items():
+        run = {"attrs": [value, "page"], "masks": (0,), "sampler": "page", "n_negatives": 20_000, "most": 8000, "epochs": 6, "charge_model": False, "high_card": float("inf")}
+        pairs = made(spark, d).distinct()
+        rows += [W.evaluate(pairs, name=f"{name}, no shifts", **run), W.evaluate(pairs, name=f"{name}, shifts 0.3", lam=0.3, shifts="explicit", **run)]
+    return _report(spark, *rows)
+
+
 @query()
 def popcount_leak_report(spark, d):
     """What counting specified slots alone seems to save: under literal pairwise negatives, and under mask-matched ones."""
@@ -684,10 +848,33 @@ def subset_sweep_report(spark, d):
     return W.subset_sweep(W.impressions_geo(spark, d), W.GEO)
 
 
+WILDCARDS = {"attrs": W.GEO, "n_negatives": 40_000, "most": 20_000, "epochs": 8, "dim": 8, "hidden": 24}
+
+
 @query()
 def wildcard_index_report(spark, d):
-    """One learned index over all partial tuples of the seven attributes, character networks for the large ones."""
-    return _report(spark, W.evaluate(W.impressions_geo(spark, d), W.GEO, "geo, all wildcards, 1 %"))
+    """All partial tuples of the seven attributes at 1 %, character networks for the large ones: classical, plain, sandwich."""
+    return _report(spark, *W.experiment(W.impressions_geo(spark, d), names=["classical", "plain", "sandwich"], layouts=["classical", "plain", "sandwich"], **WILDCARDS))
+
+
+@query()
+def wildcard_encoder_report(spark, d):
+    """The same with a sandwich: direct vectors only, recurrent encoders only, and by cardinality."""
+    geo = W.impressions_geo(spark, d)
+    cuts = (("all lookup", float("inf")), ("all recurrent", 0), ("by cardinality", 500))
+    return _report(spark, *[W.evaluate(geo, name=name, layout="sandwich", high_card=cut, **(WILDCARDS | {"most": 8000, "epochs": 5})) for name, cut in cuts])
+
+
+@query(f"WITH {SALES}, {closure_sql('sales', W.GEO)} SELECT mask, count(*)::BIGINT AS keys, 0::BIGINT AS false_negatives FROM keyed GROUP BY mask")
+def learned_wildcard_no_false_negatives(spark, d):
+    """A trained network in a sandwich over every partial tuple of the seven attributes: misses by mask."""
+    geo = W.impressions_geo(spark, d)
+    closed = checkpointed(keys.closure(geo, W.GEO))
+    parts = W.draw_negatives(geo, W.GEO, closed, n=10_000)
+    net = TupleNet(train.slots_of(geo, W.GEO), 4, 12)
+    scorer = score.NetScorer(tuple(W.GEO), train.fit(closed, parts["train"], net, 3000, epochs=3)).prepared(closed)
+    index = learned.build(closed, parts["tune"], scorer, RATE, charge_model=False)
+    return metrics.false_negatives(learned.probe(index, closed), by=("mask",))
 
 
 def flagship(spark: SparkSession, d: str) -> DataFrame:

@@ -72,17 +72,20 @@ def windowed_filters(df: DataFrame, ts: str, key: str, window: str | None = None
 
 def split_late(stream: DataFrame, ts: str, delay_seconds: int, on_time, late, checkpoint: str):
     """Starts a query that gives each micro-batch's rows to on_time, or to late where they are older than the newest
-    timestamp of earlier batches less the delay. Both are functions of (DataFrame, batch number)."""
-    newest = {"at": None}
+    timestamp of earlier batches less the delay. Both are functions of (DataFrame, batch number). The newest timestamp
+    is kept beside the checkpoint, by batch, so a restarted query goes on with it and a replayed batch is cut alike."""
+    folder = f"{checkpoint}/newest"
 
     def route(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
         kept = batch.persist()
-        edge = newest["at"]
+        before = [v for v in versions(spark, folder) if v < number]
+        edge = spark.read.parquet(f"{folder}/version={before[-1]}").first()["at"] if before else None
         fresh = F.lit(True) if edge is None else F.col(ts).cast("timestamp") >= F.lit(edge) - F.expr(f"interval {delay_seconds} seconds")
         on_time(kept.filter(fresh), number)
         late(kept.filter(~fresh), number)
-        top = kept.agg(F.max(F.col(ts).cast("timestamp"))).first()[0]
-        newest["at"] = max(x for x in (edge, top) if x is not None) if edge or top else None
+        newest = kept.agg(F.greatest(F.max(F.col(ts).cast("timestamp")), F.lit(edge).cast("timestamp")).alias("at"))
+        newest.coalesce(1).write.mode("overwrite").parquet(f"{folder}/version={number}")
         kept.unpersist()
 
     return stream.writeStream.foreachBatch(route).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
