@@ -7,10 +7,10 @@ from pyspark.sql import functions as F
 from tuplesieve.functions import sql
 from tuplesieve.operators import bloom, exact, keys, learned, metrics, negatives, pruning, score, train
 from tuplesieve.operators.bloom import BloomPlan
-from tuplesieve.operators.network import TupleNet, columns_of, sigmoid
+from tuplesieve.operators.network import Slot, TupleNet, columns_of, sigmoid
 from tuplesieve.operators.ranks import ranked
 from tuplesieve.plans import threshold
-from tuplesieve.plans.spec import ANY
+from tuplesieve.plans.spec import ANY, mask_of
 from tuplesieve.sources.io import load_index, save_index
 
 NASTY = ["", "*", "?", "~", "v1:a", "a|b", "é", "x" * 200, None]
@@ -227,9 +227,9 @@ def test_a_dictionary_is_never_cut(structured, monkeypatch):
 
 
 def test_the_sweep_builds_and_measures_each_index(structured):
-    from tuplesieve.operators import workloads
+    from tuplesieve.operators import sweep
 
-    rows = {r["attrs"]: r for r in workloads.subset_sweep(structured, ["a", "b", "c"], n_negatives=2000, most=200, epochs=2, high_card=15, subsets=[("a", "b"), ("a", "c")]).collect()}
+    rows = {r["attrs"]: r for r in sweep.subset_sweep(structured, ["a", "b", "c"], n_negatives=2000, most=200, epochs=2, high_card=15, subsets=[("a", "b"), ("a", "c")]).collect()}
     assert set(rows) == {"a,b", "a,c"}
     for name, r in rows.items():
         attrs = name.split(",")
@@ -239,15 +239,97 @@ def test_the_sweep_builds_and_measures_each_index(structured):
     assert rows["a,c"]["fpr"] is None and rows["a,c"]["layout"] == "classical" and 0 <= rows["a,b"]["fpr"] < 0.1
 
 
+def test_the_sweep_counts_each_subsets_closure_and_draws_certified_negatives(structured):
+    from tuplesieve.operators import sweep
+
+    attrs = ["a", "b", "c"]
+    rows = keys.canonical(structured, attrs).distinct()
+    closed = keys.closure(rows, attrs)
+    subsets = {mask_of(attrs, s): list(s) for n in (2, 3) for s in itertools.combinations(attrs, n)}
+    counted = {r["subset"]: r["count"] for r in sweep.exploded(closed, list(subsets), 3).groupBy("subset").count().collect()}
+    assert counted == {s: keys.closure(rows.select(*used), used).count() for s, used in subsets.items()}
+    sizes = {r["mask"]: r["keys"] for r in metrics.closure_size(closed).collect()}
+    drawn = negatives.for_subsets(rows, attrs, {s: {m: c for m, c in sizes.items() if not s & ~m} for s in subsets}, 400)
+    assert {r["subset"] for r in drawn.select("subset").distinct().collect()} == {mask_of(attrs, ["a", "b"]), 0}
+    assert exact.present(drawn, closed).count() == 0 and drawn.filter("subset & ~mask <> 0").count() == 0
+
+
+def test_filters_of_many_sets(spark):
+    from tuplesieve.plans import sizing
+
+    items = spark.range(30_000).select(F.when(F.col("id") < 29_000, "large").otherwise("small").alias("set_id"), F.col("id").cast("string").alias("item"))
+    plans = {"large": sizing.classical(29_000, 0.01), "small": sizing.classical(1000, 0.01), "empty": sizing.classical(0, 0.01), "open": sizing.classical(5, 1.0)}
+    made = bloom.build_many(items, plans)
+    ask = lambda df: bloom.probe_many(df, made, plans, "set_id", "item", "maybe")
+    assert ask(items).filter("not maybe").count() == 0
+    other = items.select("set_id", F.concat(F.lit("x"), "item").alias("item"))
+    assert ask(other).filter("maybe").count() < 600
+    assert {r["maybe"] for r in ask(other.withColumn("set_id", F.lit("empty"))).collect()} == {False}
+    assert {r["maybe"] for r in ask(other.withColumn("set_id", F.lit("open"))).collect()} == {True}
+
+
 def test_the_main_experiment_is_registered_on_all_attributes(monkeypatch):
     from tuplesieve import registry
-    from tuplesieve.operators import workloads
+    from tuplesieve.operators import sweep, workloads
 
     asked = []
     monkeypatch.setattr(workloads, "impressions_geo", lambda spark, d: None)
-    monkeypatch.setattr(workloads, "subset_sweep", lambda df, attrs, **more: asked.append(list(attrs)))
-    monkeypatch.setattr(workloads, "evaluate", lambda df, attrs, name, **more: asked.append([*attrs, more.get("masks", "all")]))
+    monkeypatch.setattr(sweep, "subset_sweep", lambda df, attrs, **more: asked.append(list(attrs)))
+    monkeypatch.setattr(workloads, "experiment", lambda df, attrs, layouts, **more: asked.append([*attrs, more.get("masks", "all"), *layouts]) or [])
     monkeypatch.setattr(registry, "_report", lambda *rows: None)
     registry.queries()["subset_sweep_report"](None, "")
     registry.queries()["wildcard_index_report"](None, "")
-    assert asked == [workloads.GEO, [*workloads.GEO, "all"]]
+    assert asked == [workloads.GEO, [*workloads.GEO, "all", "classical", "plain", "sandwich"]]
+
+
+def test_no_key_is_ever_rejected(structured, monkeypatch):
+    attrs = ["a", "b"]
+    closed = keys.closure(structured, attrs, masks=(0,))
+    drawn = negatives.pairwise(structured, attrs, 400)
+    slots = train.slots_of(structured, attrs)
+    cut = [Slot(s.attr, s.kind, values=s.values[: len(s.values) // 2]) for s in slots]
+    scorer = score.NetScorer(tuple(attrs), train.fit(closed, drawn, TupleNet(cut, 4, 8), 400, epochs=2))
+    with pytest.raises(ValueError, match="without vectors"):
+        learned.build(closed, drawn, scorer, charge_model=False)
+    for unknown in ("backup", "score"):
+        for layout in ("plain", "sandwich"):
+            index = learned.build(closed, drawn, scorer, rule="plain" if layout == "plain" else "clipped", layout=layout, charge_model=False, unknown=unknown)
+            assert learned.verify(index, closed) == 0, (unknown, layout)
+
+
+def test_unknown_values_do_not_train_known_ones():
+    slot = Slot("a", "lookup", values=["x", "y"])
+    net = TupleNet([slot], 3, 4, seed=2)
+    z, saved = net.forward(columns_of({"a": ["new"]}, np.array([0]), ["a"]))
+    grads = net.backward(saved, np.ones(1))
+    assert not grads["a.rows"].any()
+    one, two = (TupleNet([Slot("a", "gru", chars="ab", max_chars=most)], 3, 4, seed=3) for most in (None, 30))
+    long = ["a" * 40 + "b", "a" * 40 + "a"]
+    assert len(set(one.forward(columns_of({"a": long}, np.zeros(2, int), ["a"]))[0])) == 2 and len(set(two.forward(columns_of({"a": long}, np.zeros(2, int), ["a"]))[0])) == 1
+
+
+def test_prepared_scores_are_the_same(trained):
+    closed, parts, scorer = trained
+    ready = scorer.prepared(closed.filter("a <> 'a1' or a is null"))
+    a, b = ({r["key"]: r["score"] for r in s.score(closed).select("key", "score").collect()} for s in (scorer, ready))
+    # Batches of other rows may round differently, far inside the guard that builds leave around a cutoff.
+    assert a.keys() == b.keys() and max(abs(a[k] - b[k]) for k in a) < 1e-12
+
+
+def test_scans_ask_pages_without_joining_on_a_constant(spark, tmp_path):
+    from tuplesieve.operators import workloads
+
+    rows = spark.range(4000).select(F.format_string("v%03d", F.floor(F.col("id") / 40)).alias("value"), F.lpad(F.floor(F.col("id") / 100).cast("string"), 8, "0").alias("page"))
+    stored = workloads.stored_by_page(rows)
+    closed = keys.closure(rows, ["value", "page"], masks=(0,))
+    table = bloom.build(closed, "key", BloomPlan.of(closed.count(), 0.001))
+    probe = lambda q: bloom.probe(q, "key", table)
+    asked = spark.createDataFrame([("v007",), ("v042",)], "value string")
+    found = pruning.scan(stored, "value", "page", asked, probe, closed.select("page"))
+    assert found.count() == rows.join(asked, "value", "left_semi").count() == 80
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "In(page" in plan and "Cartesian" not in plan and "NestedLoop" not in plan
+    pages = pruning.candidate_pages(asked, "value", rows, "page", probe)
+    assert "Cartesian" not in (plan := pages._jdf.queryExecution().executedPlan().toString()) and "NestedLoop" not in plan and "_one" not in plan
+    with pytest.raises(ValueError, match="stated values"):
+        pruning.candidate_pages(rows, "value", rows, "page", probe, most=5)

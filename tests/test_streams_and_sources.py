@@ -54,6 +54,11 @@ def test_late_rows_go_aside(spark, folder, tmp_path):
     q = filters.split_late(_stream(spark, path, df), "ts", 600, lambda b, n: seen.update(on=seen["on"] + b.count()), lambda b, n: seen.update(late=seen["late"] + b.count()), str(tmp_path / "c"))
     q.awaitTermination()
     assert seen["on"] + seen["late"] == 3000 and seen["late"] > 1000
+    # The edge is beside the checkpoint, so a restart knows it: rows from before it are late from the first batch on.
+    before = dict(seen)
+    df.filter("id < 50").coalesce(1).write.mode("append").parquet(path)
+    filters.split_late(_stream(spark, path, df), "ts", 600, lambda b, n: seen.update(on=seen["on"] + b.count()), lambda b, n: seen.update(late=seen["late"] + b.count()), str(tmp_path / "c")).awaitTermination()
+    assert seen["on"] == before["on"] and seen["late"] == before["late"] + 50
 
 
 def test_refresh(spark):

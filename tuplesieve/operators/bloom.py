@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from tuplesieve.functions import hashing
 from tuplesieve.functions.hashing import SEGMENT_BITS
 from tuplesieve.operators.keys import canonical, expanded, tuple_key
+from tuplesieve.operators.ranks import checkpointed
 from tuplesieve.plans import sizing
 from tuplesieve.plans.spec import mask_list
 
@@ -190,3 +191,37 @@ def probe_grouped(queries: DataFrame, filters: DataFrame, set_col: str, item_col
     seen = place.join(filters.select(set_col, "bucket", "bits"), [set_col, "bucket"], "left").select(set_col, item_col, F.coalesce(hashing.bit_of(F.col("bits"), F.col("p")), F.lit(0)).alias("bit"))
     answers = seen.groupBy(set_col, item_col).agg((F.min("bit") == 1).alias(name))
     return queries.join(answers, [set_col, item_col], "left").withColumn(name, F.coalesce(name, F.lit(False)))
+
+
+def _many(df: DataFrame, plans: dict, set_col: str, item_col: str) -> tuple[DataFrame, Column]:
+    """df with the plan of its set and its segment; and its positions there. A filter of m bits has equal segments."""
+    spark = df.sparkSession
+    rows = [(name, -(-p.m // SEGMENT_BITS), -(-p.m // max(1, -(-p.m // SEGMENT_BITS))), p.h) for name, p in plans.items()]
+    table = spark.createDataFrame(rows, "_set string, _segments long, _size long, _h int")
+    # A row for each set: as many as were planned on the driver.
+    planned = df.join(F.broadcast(table), F.col(set_col) == F.col("_set"), "left").drop("_set")
+    key = F.col(item_col)
+    a, b = hashing.pair(key)
+    bucket = F.when(F.col("_segments") > 0, F.pmod(F.xxhash64(F.lit(7), key), F.col("_segments")) + 1)
+    u, v = F.pmod(a, F.col("_size")), F.lit(1) + F.pmod(b, F.greatest(F.col("_size") - 1, F.lit(1)))
+    return planned.withColumn("_bucket", bucket), F.transform(F.sequence(F.lit(0), F.col("_h") - 1), lambda i: F.pmod(u + i * v, F.col("_size")).cast("int"))
+
+
+def build_many(items: DataFrame, plans: dict) -> DataFrame:
+    """Filters of many sets in one job: (set_id, item) rows and sizes (sizing.ClassicalSize) by set -> set_id, bucket, bits."""
+    rows, places = _many(items, plans, "set_id", "item")
+    bits = rows.filter("_h > 0").select("set_id", F.col("_bucket").alias("bucket"), F.explode(places).alias("pos"))
+    return checkpointed(bits.groupBy("set_id", "bucket").agg(F.bitmap_construct_agg("pos").alias("bits")))
+
+
+def probe_many(queries: DataFrame, filters: DataFrame, plans: dict, set_col: str, item_col: str, name: str) -> DataFrame:
+    """queries with a boolean from their set's filter: a join on the segment. A set without a filter answers no, one
+    whose filter holds keys and has no bits yes."""
+    rows, places = _many(queries, plans, set_col, item_col)
+    side = filters.select(F.col("set_id").alias("_f"), F.col("bucket").alias("_b"), F.col("bits").alias("_bits"))
+    if sum(-(-p.m // SEGMENT_BITS) for p in plans.values()) * SEGMENT_BYTES <= BROADCAST_BYTES:
+        side = F.broadcast(side)
+    joined = rows.join(side, (F.col(set_col) == F.col("_f")) & (F.col("_bucket") == F.col("_b")), "left")
+    open_ = [s for s, p in plans.items() if p.h == 0 and p.n > 0]
+    hit = F.when(F.col("_h") > 0, F.forall(places, lambda p: hashing.bit_of(F.col("_bits"), p) == 1)).otherwise(F.col(set_col).isin(open_) if open_ else F.lit(False))
+    return joined.withColumn(name, F.coalesce(hit, F.lit(False))).drop("_f", "_b", "_bits", "_bucket", "_segments", "_size", "_h")

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -110,6 +111,41 @@ def mask_matched(df: DataFrame, attrs, n: int, seed: int = 1, masks="all", weigh
     return q.select("query_id", "mask", *slots).withColumn("key", tuple_key(attrs, F.col("mask")))
 
 
+def for_subsets(rows: DataFrame, attrs, weights: dict[int, dict[int, int]], n: int, seed: int = 1) -> DataFrame:
+    """Certified negatives for many subsets of attributes at once: (subset, query_id, mask, attrs, key). weights: for
+    each subset, as the mask of what it leaves out, the number of its keys by mask. Of n draws for each subset, one
+    picks a never co-occurring pair inside the subset and the mask of a random key, under which the pair is specified
+    too; the other slots come from a random row. Subsets without such pairs have no rows."""
+    k, spark = len(attrs), rows.sparkSession
+    density = {(r["a"], r["b"]): r["density"] for r in metrics.pair_density(rows, attrs).collect() if r["possible"]}
+    pairs = [p for p, d in density.items() if d < 1]
+    inside = {s: [i for i, p in enumerate(pairs) if not s & ~mask_of(attrs, p)] for s in weights}
+    live = [s for s in weights if inside[s]]
+    dictionary, sizes = dictionaries(rows, attrs)
+    names = ", ".join(f"`{a}` string" for a in attrs)
+    if not live:
+        return spark.createDataFrame([], f"subset int, query_id long, mask int, {names}, key string")
+    # One row for each subset, with at most 2**k masks: broadcast.
+    limits = lambda s: np.cumsum(list(weights[s].values())).tolist()
+    table = spark.createDataFrame([(i, s, inside[s], list(weights[s]), limits(s)) for i, s in enumerate(live)], "_s long, subset int, _pairs array<int>, _masks array<int>, _limits array<long>")
+    i = F.col("query_id")
+    q = spark.range(n * len(live)).withColumnRenamed("id", "query_id").withColumn("_s", F.floor(i / n)).join(F.broadcast(table), "_s")
+    q = q.withColumn("_pair", F.element_at("_pairs", (pick(seed, "pair", i, F.size("_pairs")) + 1).cast("int")))
+    draw = pick(seed, "mask", i, F.element_at("_limits", -1))
+    drawn = F.element_at("_masks", F.size(F.filter("_limits", lambda x: x <= draw)) + 1)
+    of = lambda values: F.element_at(F.array(*[F.lit(v) for v in values]), F.col("_pair") + 1)
+    q = q.withColumn("mask", drawn.bitwiseAND(of([mask_of(attrs, p) for p in pairs]))).drop("_pairs", "_masks", "_limits", "_s")
+    q = q.withColumn("_ia", of([attrs.index(a) for a, _ in pairs])).withColumn("_ib", of([attrs.index(b) for _, b in pairs]))
+    q = q.withColumn("_ra", pick(seed, "left", i, _sizes(attrs, sizes, F.col("_ia")))).withColumn("_rb", pick(seed, "right", i, _sizes(attrs, sizes, F.col("_ib"))))
+    q = _lookup(_lookup(q, dictionary, F.col("_ia"), F.col("_ra"), "_va"), dictionary, F.col("_ib"), F.col("_rb"), "_vb")
+    q = q.join(observed_pairs(rows, attrs, pairs), ["_pair", "_va", "_vb"], "left_anti")
+    table_of_rows = ranked(rows, *attrs, name="_row")
+    others = table_of_rows.select("_row", *[F.col(a).alias(f"_o_{a}") for a in attrs])
+    q = q.withColumn("_pick", pick(seed, "row", i, table_of_rows.count())).join(others, F.col("_pick") == F.col("_row"))
+    slots = [F.when(F.shiftright("mask", k - 1 - j).bitwiseAND(F.lit(1)) == 1, F.lit(None)).when(F.col("_ia") == j, F.col("_va")).when(F.col("_ib") == j, F.col("_vb")).otherwise(F.col(f"_o_{a}")).alias(a) for j, a in enumerate(attrs)]
+    return q.select("subset", "query_id", "mask", *slots).withColumn("key", tuple_key(attrs, F.col("mask")))
+
+
 def known_random(df: DataFrame, value_col: str, page_col: str, n: int, seed: int = 1) -> DataFrame:
     """Known values with page ids at random among those observed, less the pairs that occur."""
     attrs = [value_col, page_col]
@@ -145,8 +181,13 @@ def from_log(log: DataFrame, attrs, keys: DataFrame, mask: int = 0) -> DataFrame
     return missing.select(F.xxhash64("key").alias("query_id"), "mask", *attrs, "key")
 
 
+def part_of(key: Column, train: float = 0.5, tune: float = 0.25, seed: int = 9) -> Column:
+    """train, tune or test, by a hash of the key."""
+    at = F.pmod(F.xxhash64(F.lit(seed), key), F.lit(10_000)) / 10_000
+    return F.when(at < train, "train").when(at < train + tune, "tune").otherwise("test")
+
+
 def split(negatives: DataFrame, train: float = 0.5, tune: float = 0.25, seed: int = 9) -> dict[str, DataFrame]:
     """Disjoint shares by a hash of the key, so equal tuples stay together."""
-    at = F.pmod(F.xxhash64(F.lit(seed), "key"), F.lit(10_000)) / 10_000
-    marked = checkpointed(negatives.withColumn("_at", at))
-    return {"train": marked.filter(F.col("_at") < train).drop("_at"), "tune": marked.filter((F.col("_at") >= train) & (F.col("_at") < train + tune)).drop("_at"), "test": marked.filter(F.col("_at") >= train + tune).drop("_at")}
+    marked = checkpointed(negatives.withColumn("_part", part_of(F.col("key"), train, tune, seed)))
+    return {p: marked.filter(F.col("_part") == p).drop("_part") for p in ("train", "tune", "test")}

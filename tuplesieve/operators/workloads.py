@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import uuid
-from itertools import combinations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -125,10 +124,15 @@ def draw_negatives(df: DataFrame, attrs, closed: DataFrame, sampler: str = "matc
 
 def experiment(df: DataFrame, attrs, names, layouts=(None,), rate: float = 0.01, masks="all", min_spec: int = 1, high_card: float = 500, lam: float | None = None, shifts: str = "profiled", sampler: str = "matched", n_negatives: int = 20_000, most: int = 20_000, epochs: int = 8, dim: int = 8, hidden: int = 32, seed: int = 1, scorer=None, charge_model: bool = True) -> list[dict]:
     """One model, and for each layout an index with it, measured on negatives that neither training nor tuning saw.
-    The closure is scored once."""
+    The closure is scored once. Where all values co-occur there are no negatives: the index is classical, its rate null."""
     attrs = list(attrs)
     closed = checkpointed(keys.closure(df, attrs, masks, min_spec))
-    parts = draw_negatives(df, attrs, closed, sampler, n_negatives, seed, masks)
+    try:
+        parts = draw_negatives(df, attrs, closed, sampler, n_negatives, seed, masks)
+    except negatives.NoNegatives:
+        n, size = closed.count(), sizing.choose_layout(rate, 0.0, 0.0, force="classical")
+        whole = learned.LearnedIndex(tuple(attrs), size, None, n, None, bloom.build(closed, "key", learned.bloom_plan(n, rate, 1)))
+        return [learned.report(whole, name, closed.limit(0), closed) for name in names]
     if scorer is None:
         net = TupleNet(train.slots_of(df, attrs, high_card), dim, hidden, seed=seed)
         scorer = score.NetScorer(tuple(attrs), train.fit(closed, parts["train"], net, most, epochs=epochs, lam=lam, shifts=shifts))
@@ -144,30 +148,3 @@ def experiment(df: DataFrame, attrs, names, layouts=(None,), rate: float = 0.01,
 def evaluate(df: DataFrame, attrs, name: str, layout: str | None = None, **how) -> dict:
     """experiment() of one layout."""
     return experiment(df, attrs, [name], [layout], **how)[0]
-
-
-SWEEP = "attrs string, k int, " + learned.REPORT.split(", ", 1)[1]
-
-
-def subset_sweep(df: DataFrame, attrs, rate: float = 0.01, n_negatives: int = 20_000, most: int = 1500, epochs: int = 12, dim: int = 4, hidden: int = 12, high_card: float = 500, subsets=None) -> DataFrame:
-    """An index for every subset of two or more attributes (or for those given), built and measured by evaluate():
-    a network is fitted on at most `most` keys and as many negatives, scores the subset's whole closure, gets its
-    cutoff from tuning negatives; the rate comes from test negatives, false negatives from all keys. Encoders follow
-    the whole table. A subset without negatives gets the classical filter, and no rate (null). Subsets run one after
-    another; only their reports, one row each, are on the driver."""
-    attrs = list(attrs)
-    rows = checkpointed(keys.canonical(df, attrs).distinct())
-    reports = []
-    for used in subsets or [s for size in range(2, len(attrs) + 1) for s in combinations(attrs, size)]:
-        used, part = list(used), rows.select(*used).distinct()
-        try:
-            report = evaluate(part, used, "", rate, high_card=high_card, n_negatives=n_negatives, most=most, epochs=epochs, dim=dim, hidden=hidden)
-        except negatives.NoNegatives:
-            closed = keys.closure(part, used).persist()
-            n = closed.count()
-            size = sizing.choose_layout(rate, 0.0, 0.0, force="classical")
-            index = learned.LearnedIndex(tuple(used), size, None, n, None, bloom.build(closed, "key", learned.bloom_plan(n, rate, 1)))
-            report = learned.report(index, "", closed.limit(0), closed)
-            closed.unpersist()
-        reports.append((",".join(used), len(used), *[report[c.split()[0]] for c in SWEEP.split(", ")[2:]]))
-    return df.sparkSession.createDataFrame(reports, SWEEP)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tuplesieve.functions import hashing
-from tuplesieve.operators import bloom, exact, keys, learned, metrics, negatives, pruning, robust, score, train
+from tuplesieve.operators import bloom, exact, keys, learned, metrics, negatives, pruning, robust, score, sweep, train
 from tuplesieve.operators import workloads as W
 from tuplesieve.operators.bloom import BloomPlan
 from tuplesieve.operators.network import TupleNet
@@ -845,7 +845,7 @@ def popcount_leak_report(spark, d):
 @query()
 def subset_sweep_report(spark, d):
     """Every subset of two or more of the seven attributes of the sales log."""
-    return W.subset_sweep(W.impressions_geo(spark, d), W.GEO)
+    return sweep.subset_sweep(W.impressions_geo(spark, d), W.GEO)
 
 
 WILDCARDS = {"attrs": W.GEO, "n_negatives": 40_000, "most": 20_000, "epochs": 8, "dim": 8, "hidden": 24}
