@@ -767,6 +767,88 @@ def test_search_reads_a_small_part_of_a_shard():
     assert [r[1] for r in again.nearest(x[:1], np.array([0]), 5, 64)] == [k for k in np.argsort(-(x[:500] @ x[0]), kind="stable") if k][:5]
 
 
+def brute_mix(rows):
+    """How often each (doc_id, text, source) row comes out of whole mixing: targets by hand, seeded order, border by half."""
+    sizes = [len(words_of(t)) for _, t, _ in rows]
+    by_source = Counter()
+    for (_, _, s), n in zip(rows, sizes):
+        by_source[s] += n
+    order = sorted(by_source, key=lambda s: (s is None, s or ""))
+    weight = {s: (5, 2, 1)[k % 3] for k, s in enumerate(order)}
+    free, left, target = set(order), float(sum(sizes)), {}
+    while free:
+        share = {s: left * weight[s] / sum(weight[x] for x in free) for s in free}
+        over = [s for s in free if share[s] > 3 * by_source[s]]
+        if not over:
+            target |= share
+            break
+        for s in over:
+            target[s] = 3.0 * by_source[s]
+            left -= target[s]
+            free.discard(s)
+    times = [0] * len(rows)
+    for s in order:
+        whole = min(int(target[s] // by_source[s]), 3) if by_source[s] else 0
+        rest = round(target[s]) - whole * by_source[s]
+        mine = sorted((k for k in range(len(rows)) if rows[k][2] == s), key=lambda k: (int(hashlib.md5(f"42:{rows[k][0]}".encode()).hexdigest()[:15], 16), rows[k][0], sizes[k]))
+        for k in mine:
+            extra = max(0, min(sizes[k], rest))
+            rest -= sizes[k]
+            times[k] = (2 * (whole * sizes[k] + extra) + sizes[k]) // (2 * sizes[k]) if sizes[k] else 1
+    return times
+
+
+def test_pipeline_equals_brute_force(spark, tmp_path):
+    """Every stage by hand on what the stage before it should have kept, then the whole run against the last."""
+    import corpus_pipeline
+    from tokenizers import Tokenizer
+
+    gen = random.Random(23)
+    foul = ["you idiot. you moron", "you scum of the earth, you pathetic loser", "they are trash and you are a clown"]
+    prose = [" ".join(gen.choice(VOCABULARY) + str(gen.randrange(60)) for _ in range(gen.randrange(5, 400))) for _ in range(60)]
+    copies = [prose[k % 10] for k in range(25)] + [prose[k] + " more" for k in range(5)]
+    texts = [*TEXTS, *prose, *copies, *foul, *PERSONAL, *[f"{t} and {f}" for t, f in zip(prose[20:30], itertools.cycle(foul))]]
+    sources = ["a", "b", None, "c", "d"]
+    docs = table(spark, texts, sources).select("doc_id", "text", "lang", "source", "n_chars")
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    labels = spark.createDataFrame([(i, 1, int("idiot" in (t or "") or "scum" in (t or "") or "trash" in (t or ""))) for i, t in enumerate(texts)], "doc_id long, quality int, toxic int")
+    labels.write.parquet(str(tmp_path / "labels.parquet"))
+
+    model = toxicity.fit(docs, labels)
+    scanner = toxicity.Scanner(model.stems, model.learned)
+    rows = [(i, t, sources[i % 5]) for i, t in enumerate(texts) if model.score([names for _, names, _, _ in scanner.clauses(t)]) < 0.7]
+    assert 5 < len(texts) - len(rows) < 30
+
+    prints = [brute_fingerprint(t) for _, t, _ in rows]
+    root = brute_components(len(rows), [(a, b) for a, b in itertools.combinations(range(len(rows)), 2) if (prints[a] ^ prints[b]).bit_count() <= 4])
+    rows = [r for k, r in enumerate(rows) if root[k] == k]
+
+    field = pii.default_field()
+    clean = []
+    for (i, t, s), (base, more) in zip(rows, pii.spans_of(field, [t or "" for _, t, _ in rows])):
+        out, last = "", 0
+        for kind, a, b in sorted([*base, *more], key=lambda x: (x[1], -x[2])):
+            if a >= last:
+                out += (t or "")[last:a] + f"<{kind.removeprefix('crf_')}>"
+            last = max(last, b)
+        clean.append((i, None if t is None else out + t[last:], s))
+
+    mixed = [r for r, n in zip(clean, brute_mix(clean)) for _ in range(n)]
+    whole, lengths, want = Tokenizer.from_file(packing.default_vocabulary()), Counter(), Counter()
+    for i, t, _ in mixed:
+        ids = [*whole.encode(t or "", add_special_tokens=False).ids, 2]
+        for k, (start, n) in enumerate(packing.cuts(len(ids), 1024)):
+            want[i, k, start, n, zlib.crc32(np.array(ids[start : start + n], "<u4").tobytes())] += 1
+            lengths[n] += 1
+    out = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    assert Counter((r["doc_id"], r["piece"], r["start"], r["length"], r["ids_crc32"]) for r in out) == want
+    filled = {}
+    for r in out:
+        filled.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    assert all(sorted(b)[0][0] == 0 and all(x + n == y for (x, n), (y, _) in zip(sorted(b), sorted(b)[1:])) and sum(n for _, n in b) <= 1024 for b in filled.values())
+    assert len(filled) == sum(n for _, n in packing.solve(lengths))
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline
 
