@@ -333,3 +333,19 @@ def test_scans_ask_pages_without_joining_on_a_constant(spark, tmp_path):
     assert "Cartesian" not in (plan := pages._jdf.queryExecution().executedPlan().toString()) and "NestedLoop" not in plan and "_one" not in plan
     with pytest.raises(ValueError, match="stated values"):
         pruning.candidate_pages(rows, "value", rows, "page", probe, most=5)
+
+
+def test_the_system_runtime_filter_fires(spark):
+    """The reference beside sieve_join: where Spark does not broadcast, it filters the fact by the dimension's keys."""
+    settings = {"spark.sql.autoBroadcastJoinThreshold": "-1", "spark.sql.optimizer.runtime.bloomFilter.applicationSideScanSizeThreshold": "0", "spark.sql.optimizer.runtime.bloomFilter.enabled": "true"}
+    before = {k: spark.conf.get(k) for k in settings}
+    try:
+        for k, v in settings.items():
+            spark.conf.set(k, v)
+        from tuplesieve import registry
+
+        plan = registry.queries()["runtime_filter_join"](spark, "/root/testdata/sf0.01")._jdf.queryExecution().optimizedPlan().toString()
+        assert "might_contain" in plan
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)

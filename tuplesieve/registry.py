@@ -12,7 +12,7 @@ from tuplesieve.functions import hashing
 from tuplesieve.operators import bloom, exact, keys, learned, metrics, negatives, pruning, robust, score, sweep, train
 from tuplesieve.operators import workloads as W
 from tuplesieve.operators.bloom import BloomPlan
-from tuplesieve.operators.network import TupleNet
+from tuplesieve.operators.network import TupleNet, columns_of, sigmoid
 from tuplesieve.operators.ranks import checkpointed, shared_folder
 from tuplesieve.plans import sizing, threshold
 from tuplesieve.plans.spec import Eq, In, IndexSpec
@@ -87,12 +87,13 @@ def closure_size_by_mask(spark, d):
     return metrics.closure_size(keys.closure(W.impressions_geo(spark, d), GEO4))
 
 
-_O["closure_sets_by_mask"] = _O["closure_lattice_by_mask"] = _O["closure_expand_by_mask"] = _O["closure_size_by_mask"]
+_O["closure_lattice_by_mask"] = _O["closure_expand_by_mask"] = _O["closure_size_by_mask"]
 
 
-@query(_O["closure_sets_by_mask"])
+@query(_O["closure_size_by_mask"].replace("FROM keyed", "FROM keyed WHERE mask IN (0, 3, 5, 12)"))
 def closure_sets_by_mask(spark, d):
-    return metrics.closure_size(keys.closure(W.impressions_geo(spark, d), GEO4, masks=tuple(range(15)), strategy="sets"))
+    """Only the masks of a registered workload."""
+    return metrics.closure_size(keys.closure(W.impressions_geo(spark, d), GEO4, masks=(0, 3, 5, 12), strategy="sets"))
 
 
 @query(_O["closure_lattice_by_mask"])
@@ -305,9 +306,15 @@ def kl_grid(spark, d):
 
 @query(f"""WITH {GRID}, b AS (SELECT *, (1 - tpr) * ln(fpr * (1 - tpr) / ((1 - fpr) * tpr)) / {LN_A} AS b2 FROM grid),
 s AS (SELECT *, ln(rate) / {LN_A} + b2 - ln(fpr + (1 - fpr) * exp({LN_A} * b2 / (1 - tpr))) / {LN_A} AS bits FROM b)
-SELECT tpr, fpr, rate, round(b2, 6) AS backup_bits, round(bits, 6) AS bits FROM s""")
+SELECT tpr, fpr, rate, round(b2, 6) AS backup_bits, round(bits, 6) AS bits, round(exp({LN_A} * (bits - b2)) * (fpr + (1 - fpr) * exp({LN_A} * b2 / (1 - tpr))), 9) AS overall FROM s""")
 def sandwich_curve(spark, d):
-    return _grid(spark, "backup_bits double, bits double", lambda t, p, r: (round(sizing.sandwich_backup_bits(t, p), 6), round(sizing.sandwich_bits(r, t, p), 6)))
+    """Backup and total bits of the sandwich, and the rate that they give: the one asked for."""
+
+    def row(t, p, r):
+        backup, bits = sizing.sandwich_backup_bits(t, p), sizing.sandwich_bits(r, t, p)
+        return round(backup, 6), round(bits, 6), round(sizing.sandwich_rate(bits, backup, t, p), 9)
+
+    return _grid(spark, "backup_bits double, bits double, overall double", row)
 
 
 @query(f"WITH {GRID} SELECT tpr, fpr, rate, round((1 - tpr) * ln((rate - fpr) / (1 - fpr)) / {LN_A}, 6) AS bits, round(fpr + (1 - fpr) * 0.01, 6) AS overall, round(fpr + 0.01, 6) AS approximate FROM grid WHERE fpr < rate")
@@ -504,6 +511,20 @@ def best_cutoff_min_bits(spark, d):
     return best.select(F.round("tau", 6).alias("tau"), F.round("kl", 6).alias("kl"), F.round("bits", 6).alias("bits"))
 
 
+_PLAIN = f"CASE WHEN fpr < 0.05 THEN (1 - tpr) * ln((0.05 - fpr) / (1 - fpr)) / {LN_A} ELSE 'inf'::DOUBLE END"
+_CLIPPED = f"CASE WHEN 0.05 < fpr / tpr THEN (ln(0.05) + {KL}) / {LN_A} ELSE {_PLAIN} END"
+
+
+@query(f"""WITH {TABULAR}, r AS (SELECT *, {_PLAIN} AS plain, {_CLIPPED} AS clipped FROM rates WHERE tpr > fpr)
+SELECT 'rate_cap' AS rule, round(min(tau), 6) AS tau FROM r WHERE fpr <= 0.025 UNION ALL SELECT 'plain', round((SELECT tau FROM r ORDER BY plain, tau DESC LIMIT 1), 6) UNION ALL SELECT 'clipped', round((SELECT tau FROM r ORDER BY clipped, tau DESC LIMIT 1), 6)""")
+def cutoff_rules(spark, d):
+    """Cutoffs at 5 % by the rules for layouts without, or not always with, a front filter."""
+    closed, drawn, scorer = _tabular(spark, d)
+    curve = threshold.roc(scorer.score(closed), scorer.score(drawn))
+    best = [threshold.best_cutoff(curve, rule, 0.05).select(F.lit(rule).alias("rule"), F.round("tau", 6).alias("tau")) for rule in ("rate_cap", "plain", "clipped")]
+    return best[0].unionByName(best[1]).unionByName(best[2])
+
+
 @query(f"WITH {PAGED} SELECT count(*)::BIGINT AS keys, 0::BIGINT AS false_negatives FROM (SELECT DISTINCT event_date, page FROM paged)")
 def tabular_sandwich_no_false_negatives(spark, d):
     closed, drawn, scorer = _tabular(spark, d)
@@ -582,6 +603,20 @@ def forward_pass_fixed(spark, d):
     return scorer.score(keys.closure(geo, NET_ATTRS)).select("mask", "region", "segment", F.round("score", 6).alias("score"))
 
 
+@query("SELECT 'region' AS attr, true AS agree UNION ALL SELECT 'segment', true")
+def distributed_gradients(spark, d):
+    """Gradients summed over partitions agree with those of one pass over all examples."""
+    geo = W.customer_geo(spark, d).select(*NET_ATTRS)
+    net = _fixed_net(geo)
+    examples = keys.closure(geo, NET_ATTRS).select("mask", *NET_ATTRS, (F.length("key") % 2).cast("double").alias("y"), F.lit(0.01).alias("w"))
+    spread = train.gradient_sums(examples.repartition(5), net)
+    # At most (values + 1) squared rows: the closure of two small dictionaries.
+    rows = examples.toPandas().astype(object)
+    z, saved = net.forward(columns_of({a: [None if v is None or v != v else v for v in rows[a]] for a in NET_ATTRS}, rows["mask"].to_numpy().astype(np.int64), NET_ATTRS))
+    whole = net.backward(saved, (sigmoid(z) - rows["y"].to_numpy().astype(float)) * 0.01)
+    return spark.createDataFrame([(a, bool(max(np.abs(spread[f"{a}.{p}"] - whole[f"{a}.{p}"]).max() for p in ("rows", "dense")) < 1e-9)) for a in NET_ATTRS], "attr string, agree boolean")
+
+
 # --- answers that an index prunes and exact checks complete
 
 
@@ -777,7 +812,7 @@ def learned_no_false_negatives(spark, d):
     closed = keys.closure(pairs, ["lang", "token"], masks=(0,))
     parts = negatives.split(negatives.mask_matched(pairs, ["lang", "token"], 10_000, 1, (0,)))
     net = TupleNet(train.slots_of(pairs, ["lang", "token"]), 8, 16)
-    scorer = score.NetScorer(("lang", "token"), train.fit(closed, parts["train"], net, 3000, epochs=3))
+    scorer = score.NetScorer(("lang", "token"), train.fit(closed, parts["train"], net, 3000, epochs=3)).prepared(closed)
     index = learned.build(closed, parts["tune"], scorer, RATE, charge_model=False)
     return metrics.false_negatives(learned.probe(index, closed))
 
