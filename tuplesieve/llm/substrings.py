@@ -329,7 +329,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, with_text: bool = True
     width = min(44, max(16, (4 * size // 6).bit_length()))
     # Some hundred segments; larger ones first, more of them only beyond 2**36 cells.
     sketch = Sketch(width, min(28, max(14, width - 8)))
-    dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumn("block", F.pmod(F.xxhash64("doc_id", F.length("text")), F.lit(blocks)).cast("int"))
+    dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int"))
     by_block = lambda df: df.groupBy("block")
     merged = by_block(dealt).applyInArrow(_sketch_block(sketch, window), MESSAGE).groupBy("part").applyInArrow(_merge_segment(sketch), ANSWER)
     sent = by_block(dealt).cogroup(by_block(merged)).applyInArrow(_send_candidates(sketch, window), MESSAGE)
