@@ -2,7 +2,9 @@
 
 Only the histogram of piece lengths, at most `room` numbers, reaches the driver. Best-fit decreasing and the fullest
 filling around the largest piece left, both on the histogram, give a first plan. Branch and bound over undominated
-patterns with multiplicities then works on the whole histogram, pruned by the bins that the waste so far leaves.
+patterns with multiplicities then works on the whole histogram, pruned by the bins that the waste so far leaves. It
+ends after NODES steps of at most WIDTH patterns, listed in full where `steps` of enumeration reach them; none of these
+limits depends on the number of bins, and beyond them the plan is the best found, never worse than best-fit decreasing.
 The plan is a list of patterns with multiplicities; each piece finds its sequence from its rank among the pieces of
 its length.
 
