@@ -279,7 +279,7 @@ def test_the_main_experiment_is_registered_on_all_attributes(monkeypatch):
     monkeypatch.setattr(registry, "_report", lambda *rows: None)
     registry.queries()["subset_sweep_report"](None, "")
     registry.queries()["wildcard_index_report"](None, "")
-    assert asked == [workloads.GEO, [*workloads.GEO, "all", "classical", "plain", "sandwich"]]
+    assert asked == [workloads.GEO, [*workloads.GEO, "all", "plain", "sandwich"]]
 
 
 def test_no_key_is_ever_rejected(structured, monkeypatch):

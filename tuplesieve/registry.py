@@ -483,8 +483,8 @@ rates AS (SELECT tau, tp::BIGINT AS tp, fp::BIGINT AS fp, (tp + 0.5) / (p + 1)::
 
 def _tabular(spark, d):
     pairs = W.event_page(spark, d)
-    closed = keys.closure(pairs, ["event_date", "page"], masks=(0,))
-    drawn = negatives.known_random(pairs, "event_date", "page", 20_000, 1)
+    closed = checkpointed(keys.closure(pairs, ["event_date", "page"], masks=(0,)))
+    drawn = checkpointed(negatives.known_random(pairs, "event_date", "page", 20_000, 1))
     return closed, drawn, score.TabularScorer.fit(closed, drawn, ["event_date", "page"], ["page"], CELLS)
 
 
@@ -808,8 +808,8 @@ def learned_plain_report(spark, d):
 
 @query(f"WITH t AS (SELECT lang, unnest({TOKENS}) AS token FROM documents) SELECT count(*)::BIGINT AS keys, 0::BIGINT AS false_negatives FROM (SELECT DISTINCT * FROM t)")
 def learned_no_false_negatives(spark, d):
-    pairs = W.tokens(spark, d, "lang")
-    closed = keys.closure(pairs, ["lang", "token"], masks=(0,))
+    pairs = checkpointed(W.tokens(spark, d, "lang"))
+    closed = checkpointed(keys.closure(pairs, ["lang", "token"], masks=(0,)))
     parts = negatives.split(negatives.mask_matched(pairs, ["lang", "token"], 10_000, 1, (0,)))
     net = TupleNet(train.slots_of(pairs, ["lang", "token"]), 8, 16)
     scorer = score.NetScorer(("lang", "token"), train.fit(closed, parts["train"], net, 3000, epochs=3)).prepared(closed)
@@ -888,16 +888,20 @@ WILDCARDS = {"attrs": W.GEO, "n_negatives": 40_000, "most": 20_000, "epochs": 8,
 
 @query()
 def wildcard_index_report(spark, d):
-    """All partial tuples of the seven attributes at 1 %, character networks for the large ones: classical, plain, sandwich."""
-    return _report(spark, *W.experiment(W.impressions_geo(spark, d), names=["classical", "plain", "sandwich"], layouts=["classical", "plain", "sandwich"], **WILDCARDS))
+    """All partial tuples of the seven attributes at 1 %, character networks for the large ones: plain and sandwich, each
+    beside the bits of the classical filter."""
+    return _report(spark, *W.experiment(W.impressions_geo(spark, d), names=["plain", "sandwich"], layouts=["plain", "sandwich"], **WILDCARDS))
 
 
 @query()
 def wildcard_encoder_report(spark, d):
-    """The same with a sandwich: direct vectors only, recurrent encoders only, and by cardinality."""
+    """A sandwich over the log's full tuples and pairs with shorter training: direct vectors only, recurrent encoders
+    only, and by cardinality."""
     geo = W.impressions_geo(spark, d)
+    masks = tuple(m for m in range(127) if m == 0 or m.bit_count() == 5)
+    run = WILDCARDS | {"masks": masks, "n_negatives": 20_000, "most": 8000, "epochs": 5}
     cuts = (("all lookup", float("inf")), ("all recurrent", 0), ("by cardinality", 500))
-    return _report(spark, *[W.evaluate(geo, name=name, layout="sandwich", high_card=cut, **(WILDCARDS | {"most": 8000, "epochs": 5})) for name, cut in cuts])
+    return _report(spark, *[W.evaluate(geo, name=name, layout="sandwich", high_card=cut, **run) for name, cut in cuts])
 
 
 @query(f"WITH {SALES}, {closure_sql('sales', W.GEO)} SELECT mask, count(*)::BIGINT AS keys, 0::BIGINT AS false_negatives FROM keyed GROUP BY mask")
