@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from tuplesieve.llm.vectors import matrix, usable
 
-LINKS, UPPER_LINKS, BUILD_WIDTH, SEARCH_WIDTH = 32, 12, 96, 64
+LINKS, UPPER_LINKS, BUILD_WIDTH, SEARCH_WIDTH = 32, 12, 96, 96
 
 
 def beam(x: np.ndarray, links: np.ndarray, queries: np.ndarray, entries: np.ndarray, width: int, expand: int = 4) -> tuple[np.ndarray, np.ndarray, int]:
