@@ -274,10 +274,13 @@ def bloom_union_intersect(spark, d):
     return bits(bloom.union(a, b), "union_bits").join(bits(bloom.intersect(a, b), "intersect_bits"), F.lit(True))
 
 
-@query(f"WITH {CUSTOMER_GEO}, {NEGATIVES} SELECT query_id, key, false AS member FROM asked")
+@query(f"WITH {CUSTOMER_GEO}, {closure_sql('geo', GEO3)}, {NEGATIVES} SELECT query_id, key, key IN (SELECT key FROM keyed) AS member FROM asked UNION ALL SELECT -1, key, true FROM keyed")
 def exact_member(spark, d):
+    """Negatives and keys, the latter as query -1."""
     geo = W.customer_geo(spark, d)
-    return exact.member(negatives.pairwise(geo, GEO3, 20_000, 1), keys.closure(geo, GEO3)).select("query_id", "key", "member")
+    closed = keys.closure(geo, GEO3)
+    both = negatives.pairwise(geo, GEO3, 20_000, 1).select("query_id", "key").unionByName(closed.select(F.lit(-1).cast("long").alias("query_id"), "key"))
+    return exact.member(both, closed).select("query_id", "key", "member")
 
 
 # --- sizes and cutoffs
@@ -603,6 +606,41 @@ def forward_pass_fixed(spark, d):
     return scorer.score(keys.closure(geo, NET_ATTRS)).select("mask", "region", "segment", F.round("score", 6).alias("score"))
 
 
+def _by_rule(shape, a: int, b: int) -> np.ndarray:
+    return np.fromfunction(lambda i, j: ((i * a + j * b) % 7 - 3) / 10, shape)
+
+
+def _cell(i, j, a: int, b: int) -> str:
+    return f"((({i} * {a} + {j} * {b}) % 7 - 3) / 10.0::DOUBLE)"
+
+
+def _gate(k: int, x: str = "s") -> str:
+    """SQL of one gate's input: characters by W, states (x0, x1) by U, and its bias."""
+    return f"x0 * {_cell(0, k, 2, 3)} + x1 * {_cell(1, k, 2, 3)} + {x}0 * {_cell(0, k, 4, 1)} + {x}1 * {_cell(1, k, 4, 1)} + {(k % 5 - 2) / 10}"
+
+
+_LOGISTIC = "1 / (1 + exp(-({})))"
+STATES = f"""WITH RECURSIVE {CUSTOMER_GEO}, vals AS (SELECT DISTINCT region FROM geo),
+letters AS (SELECT c, row_number() OVER (ORDER BY c) + 1 AS code FROM (SELECT DISTINCT unnest(string_split(region, '')) AS c FROM vals) WHERE c <> ''),
+step AS (SELECT region, 0 AS t, 0.0::DOUBLE AS s0, 0.0::DOUBLE AS s1 FROM vals UNION ALL
+  SELECT region, t + 1, u0 * s0 + (1 - u0) * tanh({_gate(4, 'q')}), u1 * s1 + (1 - u1) * tanh({_gate(5, 'q')})
+  FROM (SELECT *, r0 * s0 AS q0, r1 * s1 AS q1 FROM (SELECT *, {', '.join(f"{_LOGISTIC.format(_gate(k))} AS {name}" for k, name in enumerate(('u0', 'u1', 'r0', 'r1')))}
+    FROM (SELECT region, t, s0, s1, {_cell('code', 0, 3, 5)} AS x0, {_cell('code', 1, 3, 5)} AS x1 FROM step JOIN letters ON c = substr(region, t + 1, 1) WHERE t < length(region)))))
+SELECT region, round(s0, 6) AS s0, round(s1, 6) AS s1 FROM step WHERE t = length(region)"""
+
+
+@query(STATES)
+def recurrent_states_fixed(spark, d):
+    """Last states of the character network, with weights by rule, over whole values."""
+    geo = W.customer_geo(spark, d).select("region")
+    slot = train.slots_of(geo, ["region"], high_card=0)[0]
+    params = {"region.chars": _by_rule((len(slot.chars) + 2, 2), 3, 5), "region.W": _by_rule((2, 6), 2, 3), "region.U": _by_rule((2, 6), 4, 1), "region.b": (np.arange(6) % 5 - 2) / 10}
+    params |= {"region.rows": np.zeros((1, 2)), "region.dense": np.eye(2), "bias": np.zeros(2), "head": np.ones(2), "offset": np.zeros(1)}
+    scorer = score.NetScorer(("region",), TupleNet([slot], 2, 2, params=params))
+    made = scorer.project(keys.closure(geo, ["region"]), "region")
+    return made.select(F.col("_value").alias("region"), F.round(F.col("_proj")[0], 6).alias("s0"), F.round(F.col("_proj")[1], 6).alias("s1"))
+
+
 @query("SELECT 'region' AS attr, true AS agree UNION ALL SELECT 'segment', true")
 def distributed_gradients(spark, d):
     """Gradients summed over partitions agree with those of one pass over all examples."""
