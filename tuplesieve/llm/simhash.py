@@ -136,12 +136,12 @@ class Boxes:
         return box + np.flatnonzero(gap <= radius)
 
     def pairs(self, box: int, radius: int):
-        """Yields (tile, tile) arrays, the lesser box first, of the tiles to compare."""
-        own = self.first[box] + np.arange(self.parts[box])
-        for other in self.near(box, radius).tolist():
-            left, right = np.meshgrid(own, self.first[other] + np.arange(self.parts[other]), indexing="ij")
-            keep = left <= right
-            yield left[keep], right[keep]
+        """Yields (tile, tile) arrays, the lesser box first, of the tiles to compare: one for each tile of the box."""
+        near = self.near(box, radius)
+        others = np.repeat(self.first[near] - np.cumsum(self.parts[near]) + self.parts[near], self.parts[near]) + np.arange(self.parts[near].sum())
+        for own in range(self.first[box], self.first[box] + self.parts[box]):
+            right = others[others >= own]
+            yield np.full(len(right), own), right
 
 
 def plan_tiles(histogram: dict[tuple[int, ...], int], rows: int) -> tuple[dict, Boxes]:
