@@ -179,11 +179,12 @@ class Cells:
         return cell + np.flatnonzero((apart - self.radius[cell:] - self.radius[cell] <= limit + 1e-6) & (self.parts[cell:] > 0) & (self.parts[cell] > 0))
 
     def pairs(self, cell: int, limit: float):
-        """Yields (tile, tile) arrays of the cell's tiles and those they meet."""
-        own = self.first[cell] + np.arange(self.parts[cell])
-        for other in self.near(cell, limit).tolist():
-            left, right = np.meshgrid(own, self.first[other] + np.arange(self.parts[other]), indexing="ij")
-            yield left[left <= right], right[left <= right]
+        """Yields (tile, tile) arrays of a tile of the cell and those that it meets."""
+        near = self.near(cell, limit)
+        others = np.repeat(self.first[near] - np.cumsum(self.parts[near]) + self.parts[near], self.parts[near]) + np.arange(self.parts[near].sum())
+        for own in range(self.first[cell], self.first[cell] + self.parts[cell]):
+            right = others[others >= own]
+            yield np.full(len(right), own), right
 
 
 def tile_rows_for(n: int, tile_rows: int) -> int:
