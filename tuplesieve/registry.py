@@ -937,7 +937,7 @@ def wildcard_encoder_report(spark, d):
     only, and by cardinality."""
     geo = W.impressions_geo(spark, d)
     masks = tuple(m for m in range(127) if m == 0 or m.bit_count() == 5)
-    run = WILDCARDS | {"masks": masks, "n_negatives": 20_000, "most": 8000, "epochs": 5}
+    run = WILDCARDS | {"masks": masks, "n_negatives": 8000, "most": 3000, "epochs": 3}
     cuts = (("all lookup", float("inf")), ("all recurrent", 0), ("by cardinality", 500))
     return _report(spark, *[W.evaluate(geo, name=name, layout="sandwich", high_card=cut, **run) for name, cut in cuts])
 
