@@ -35,3 +35,11 @@ def test_anchored_closures_shuffle_rows_only(places):
     rows = keys.canonical(df, attrs).distinct().localCheckpoint()
     plan = keys.anchored(rows, attrs, list(range(15)))._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[-1]
     assert not [line for line in plan.split("\n") if "Exchange hashpartitioning" in line and "mask" in line]
+
+
+def test_subsets_are_summed_from_counts_alone(spark, monkeypatch):
+    from tuplesieve import registry
+
+    monkeypatch.setattr(keys, "closure", lambda *a, **b: pytest.fail("makes the keys"))
+    rows = {r["subset"]: r["keys"] for r in registry.queries()["subset_closure_bits"](spark, "/root/testdata/sf0.001").collect()}
+    assert len(rows) == 120 and rows[127] == 94_191
