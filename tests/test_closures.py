@@ -43,3 +43,13 @@ def test_subsets_are_summed_from_counts_alone(spark, monkeypatch):
     monkeypatch.setattr(keys, "closure", lambda *a, **b: pytest.fail("makes the keys"))
     rows = {r["subset"]: r["keys"] for r in registry.queries()["subset_closure_bits"](spark, "/root/testdata/sf0.001").collect()}
     assert len(rows) == 120 and rows[127] == 94_191
+
+
+def test_few_partial_rows_are_distinct_before_they_are_shuffled(places):
+    attrs = ["country", "city", "day"]
+    rows = keys.canonical(places[1], attrs).localCheckpoint()
+    made = keys.anchored(rows, attrs, list(range(7)))
+    plan = made._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[-1].split("\n")
+    below = [plan[i + 1] for i, line in enumerate(plan) if "REPARTITION_BY_COL" in line]
+    assert below and all("HashAggregate" in line for line in below)
+    assert made.count() == keys.closure(rows, attrs, masks=tuple(range(7))).count()
